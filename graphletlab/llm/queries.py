@@ -6,7 +6,7 @@ from graphletlab import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from graphletlab.llm import line_dedup, packing, quality_rules, rank_bpe, token_records
+from graphletlab.llm import language_id, line_dedup, packing, quality_classifier, quality_rules, rank_bpe, token_records, topk_search
 from graphletlab.session import scratch_path, write_scratch
 
 
@@ -21,6 +21,12 @@ def op1_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decoded.select("doc_id", F.size("ids").cast("long").alias("n_tokens"), F.sha2(F.array_join(F.col("ids").cast("array<string>"), " "), 256).alias("ids_sha256"), F.sha2("decoded", 256).alias("decoded_sha256"))
 
 
+def op2_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = documents(spark, sf_dir)
+    predicted = language_id.predict(docs.select("doc_id", "text"), language_id.train(docs), keep=["doc_id"])
+    return predicted.select("doc_id", language_id.held_out().alias("held_out"), "lang_pred", "score", "rejected")
+
+
 def op3_token_records(spark: SparkSession, sf_dir: str) -> DataFrame:
     folder = scratch_path(spark, "token-records")
     token_records.write_records(documents(spark, sf_dir), folder, _tokenizer_assets.path("word_bpe_49k.json"), end_id=1)
@@ -29,6 +35,11 @@ def op3_token_records(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_records.checksum_rows(records.withColumn("n_tokens", F.size("ids").cast("long"))).select("doc_id", "start", "n_tokens", "ids_crc32")
 
 
+def op4_exact_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
+    vectors = topk_search.integer_vectors(spark.read.parquet(f"{sf_dir}/embeddings.parquet"))
+    return topk_search.top_k(vectors.where(F.col("vec_id") % 50 == 0), vectors, 5)
+
+
 def op5_best_fit_packing(spark: SparkSession, sf_dir: str, capacity: int = 2048) -> DataFrame:
     pieces = packing.tokenize_pieces(documents(spark, sf_dir), _tokenizer_assets.path("byte_bpe_50k.json"), end_id=0, capacity=capacity)
     packed = packing.pack_pieces(write_scratch(pieces, "pieces"), capacity)
@@ -48,4 +59,10 @@ def op8_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return joined.select("doc_id", *quality_rules.COUNTS, "base_failed", "kept")
 
 
-QUERIES = {f.__name__: f for f in (op1_byte_bpe, op3_token_records, op5_best_fit_packing, op7_line_dedup, op8_quality_rules)}
+def op9_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    stats = write_scratch(quality_classifier.document_statistics(documents(spark, sf_dir).select("doc_id", "text"), keep=["doc_id"]), "statistics")
+    model = quality_classifier.train(stats, spark.read.parquet(f"{sf_dir}/labels.parquet"))
+    return quality_classifier.classify(stats.withColumn("held_out", quality_classifier.held_out()), model, ["doc_id", "held_out"])
+
+
+QUERIES = {f.__name__: f for f in (op1_byte_bpe, op2_language_id, op3_token_records, op4_exact_top_k, op5_best_fit_packing, op7_line_dedup, op8_quality_rules, op9_quality_classifier)}
