@@ -6,7 +6,7 @@ from graphletlab import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from graphletlab.llm import language_id, line_dedup, packing, quality_classifier, quality_rules, rank_bpe, token_records, topk_search
+from graphletlab.llm import language_id, line_dedup, packing, quality_classifier, quality_rules, rank_bpe, shingle_join, suffix_dedup, token_records, topk_search
 from graphletlab.session import scratch_path, write_scratch
 
 
@@ -46,6 +46,10 @@ def op5_best_fit_packing(spark: SparkSession, sf_dir: str, capacity: int = 2048)
     return packed.select("doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset")
 
 
+def op6_shingle_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return shingle_join.near_components(documents(spark, sf_dir), n=4, percent=85)
+
+
 def op7_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = documents(spark, sf_dir).select("doc_id", "text")
     applied = line_dedup.apply_bitmaps(docs, line_dedup.keep_bitmaps(docs), keep=["doc_id"])
@@ -65,4 +69,9 @@ def op9_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_classifier.classify(stats.withColumn("held_out", quality_classifier.held_out()), model, ["doc_id", "held_out"])
 
 
-QUERIES = {f.__name__: f for f in (op1_byte_bpe, op2_language_id, op3_token_records, op4_exact_top_k, op5_best_fit_packing, op7_line_dedup, op8_quality_rules, op9_quality_classifier)}
+def op10_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    spans = suffix_dedup.repeated_spans(documents(spark, sf_dir))
+    return spans.select("doc_id", "start_word", "end_word", (F.col("end_word") - F.col("start_word")).alias("n_words"), "is_first")
+
+
+QUERIES = {f.__name__: f for f in (op1_byte_bpe, op2_language_id, op3_token_records, op4_exact_top_k, op5_best_fit_packing, op6_shingle_join, op7_line_dedup, op8_quality_rules, op9_quality_classifier, op10_suffix_dedup)}
