@@ -74,9 +74,13 @@ def base_failed():
     return (F.col("n_words") < LEAST_WORDS) | (100 * F.col("n_repeat_words") > MOST_REPEATED_PERCENT * F.col("n_words"))
 
 
-def host_verdicts(judged: DataFrame, host: str = "source", failed: str = "base_failed", limit: float = HOST_LIMIT) -> DataFrame:
-    """A row a host: n, n_failed, rate_shrunk, host_kept. The prior's parameters a and b come from all hosts' rates by moments."""
-    hosts = judged.groupBy(F.col(host).alias("host")).agg(F.count("*").alias("n"), F.sum(F.col(failed).cast("long")).alias("n_failed"))
+def host_verdicts(judged: DataFrame, host: str = "source", failed: str = "base_failed", limit: float = HOST_LIMIT, weight: str | None = None) -> DataFrame:
+    """A row a host: n, n_failed, rate_shrunk, host_kept. The prior's parameters a and b come from all hosts' rates by moments.
+
+    weight: a column with the documents that a row of judged stands for, one each if None.
+    """
+    each = F.col(weight) if weight else F.lit(1).cast("long")
+    hosts = judged.groupBy(F.col(host).alias("host")).agg(F.sum(each).alias("n"), F.sum(F.when(F.col(failed), each).otherwise(0)).alias("n_failed"))
     rates = hosts.select((F.col("n_failed") / F.col("n")).alias("rate"), "n")
     m = rates.agg(F.avg("rate").alias("mean"), F.var_samp("rate").alias("var"), F.avg(1 / F.col("n")).alias("inv_n")).first()  # one row
     mean = min(max(m["mean"] if m["mean"] is not None else 0.5, 1e-6), 1 - 1e-6)
