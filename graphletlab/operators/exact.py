@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from graphletlab.functions.growth import graphlet_type_udf, signature_type
 from graphletlab.operators.graph import Graph, to_arcs
-from graphletlab.session import write_scratch
+from graphletlab.session import ship_package, write_scratch
 
 TYPES4 = ("claw", "path", "paw", "cycle", "diamond", "clique")
 
@@ -40,17 +40,20 @@ def enumerate_graphlets(g: Graph, k: int) -> DataFrame:
     return sets
 
 
-def with_edges(sets: DataFrame, g: Graph) -> DataFrame:
-    """Adds e and type to sets."""
+def with_edges(sets: DataFrame, g: Graph, k: int | None = None) -> DataFrame:
+    """Adds e and type to sets; k, if all have that size, spares sets of up to four the Python function."""
+    ship_package(sets.sparkSession)
     pairs = sets.select("s", F.explode("s").alias("src")).select("s", "src", F.explode("s").alias("dst")).where("src < dst")
     edges = pairs.join(g.edges, ["src", "dst"]).groupBy("s").agg(F.collect_list(F.struct(F.col("src").alias("a"), F.col("dst").alias("b"))).alias("e"))
-    return edges.withColumn("type", type_of("s", "e"))
+    return edges.withColumn("type", type_of("s", "e", k))
 
 
-def type_of(s: str, e: str):
+def type_of(s: str, e: str, k: int | None = None):
     """The name of a graphlet: by sorted degrees up to four vertices, by the canonical form beyond."""
     degree = F.transform(F.col(s), lambda v: F.size(F.filter(F.col(e), lambda x: (x["a"] == v) | (x["b"] == v))))
     signature = F.array_join(F.transform(F.array_sort(degree), lambda d: d.cast("string")), "")
+    if k is not None and k <= 4:
+        return signature_type(signature)
     return F.when(F.size(s) <= 4, signature_type(signature)).otherwise(graphlet_type_udf(s, e))
 
 

@@ -10,9 +10,9 @@ from pyspark.sql import functions as F
 from graphletlab.operators.exact import type_of
 
 
-def typed(samples: DataFrame) -> DataFrame:
-    """Adds type to rows with s and e."""
-    return samples.withColumn("type", type_of("s", "e"))
+def typed(samples: DataFrame, k: int | None = None) -> DataFrame:
+    """Adds type to rows with s and e, of size k if given."""
+    return samples.withColumn("type", type_of("s", "e", k))
 
 
 def graphlet_distribution(typed_sets: DataFrame) -> DataFrame:

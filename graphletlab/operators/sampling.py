@@ -20,7 +20,7 @@ from graphletlab.operators.buckets import Prepared
 from graphletlab.operators.graph import Graph, count_at_least, fetch_position, numbered_arcs
 from graphletlab.operators.orders import TASK_EDGES, TooLarge, _in_one_task
 from graphletlab.plans.ledger import Ledger, acceptance_constant, exact_success
-from graphletlab.session import write_scratch
+from graphletlab.session import ship_package, write_scratch
 
 SCHEDULES = ("one_pass", "two_pass", "indexed", "naive")
 #: Blocks of buckets between which a start is looked up first.
@@ -138,6 +138,7 @@ def later_degrees(trials: DataFrame, arcs: DataFrame) -> DataFrame:
 
 def with_growth_probability(trials: DataFrame, arcs: DataFrame) -> DataFrame:
     """Adds e, dg and q: the probability that growth from v makes s."""
+    ship_package(trials.sparkSession)
     full = later_degrees(materialise(trials, arcs), arcs)
     return full.withColumn("q", growth_probability_udf("v", "s", "dg", "e"))
 

@@ -6,6 +6,7 @@ Names follow the inventory. Queries that check an invariant return how often it
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import wraps
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -23,7 +24,7 @@ from graphletlab.operators.graph import Graph, canonicalize, count_at_least, for
 from graphletlab.plans import ledger as lg
 from graphletlab.plans import sql_texts as q
 from graphletlab.plans import workloads as wl
-from graphletlab.session import scratch_path, write_scratch
+from graphletlab.session import scratch_path, ship_package, write_scratch
 from graphletlab.sources.edges import load_edges, register_sources, save_edges
 from graphletlab.sources.table_graphs import SHIFT, shared_key, shared_shingles, table_graph
 from graphletlab.streaming import passes as st
@@ -37,7 +38,13 @@ SEED, TRIALS = 7, 400
 def query(sql: str | None = None, name: str | None = None):
     def add(f):
         key = name or f.__name__
-        QUERIES[key] = f
+
+        @wraps(f)
+        def run(spark, sf_dir):
+            ship_package(spark)  # workers import the library's functions
+            return f(spark, sf_dir)
+
+        QUERIES[key] = run
         if sql:
             ORACLES[key] = " ".join(sql.split())
         return f
@@ -291,7 +298,7 @@ for _name in (SPARSE, MID, DENSE, "user_next", "geo_tree"):
 
 def _typed_triples(spark, sf_dir, name):
     g = graph_of(spark, sf_dir, name)
-    return ex.with_edges(ex.enumerate_graphlets(g, 3), g)
+    return ex.with_edges(ex.enumerate_graphlets(g, 3), g, 3)
 
 
 @query(q.graph(MID, q.TRIPLES) + "select array_to_string(s, '-') as members, type from triples")
@@ -303,7 +310,7 @@ def enumerate_k3(spark, sf_dir):
 def graphlet_types(spark, sf_dir):
     """All connected sets of four, enumerated and named one by one; the closed forms must agree."""
     small = graph_of(spark, sf_dir, "cosupp_rf")
-    return ex.with_edges(ex.enumerate_graphlets(small, 4), small).groupBy("type").agg(F.count("*").alias("n"))
+    return ex.with_edges(ex.enumerate_graphlets(small, 4), small, 4).groupBy("type").agg(F.count("*").alias("n"))
 
 
 @query(q.graph(MID, q.TRIPLES) + "select type, count(*)::bigint as n, round(count(*)::double / (select count(*) from triples), 9) as freq from triples group by type")
@@ -542,13 +549,13 @@ def sample_until_100(spark, sf_dir):
 @query()
 def distribution_k3_sampled(spark, sf_dir):
     pre = bk.preprocess(graph_of(spark, sf_dir, MID), 3, 0.5, "batched")
-    return ft.graphlet_distribution(ft.typed(sm.sample(pre, 4000, SEED, "indexed").where("accepted")))
+    return ft.graphlet_distribution(ft.typed(sm.sample(pre, 4000, SEED, "indexed").where("accepted"), 3))
 
 
 @query()
 def grow_only_bias(spark, sf_dir):
     pre = bk.preprocess(graph_of(spark, sf_dir, MID), 3, 0.5, "exact")
-    return ft.graphlet_distribution(ft.typed(sm.grow_only(pre, 4000, SEED)))
+    return ft.graphlet_distribution(ft.typed(sm.grow_only(pre, 4000, SEED), 3))
 
 
 @query()

@@ -67,7 +67,7 @@ def table_graph(spark: SparkSession, sf_dir: str, name: str) -> Graph:
     if name == "doc_shingle":
         return Graph(shared_shingles(t("documents"), 5, 8))
     if name == "bench_doc":
-        grams = lambda rows, key: rows.select(F.col(key).cast("bigint").alias("v"), F.explode(word_grams("text", 8)).alias("gram")).distinct()
+        grams = lambda rows, key: word_grams(rows, key, "text", 8).distinct()
         docs, items = grams(t("documents"), "doc_id"), grams(t("benchmark"), "item_id")
         return Graph(docs.join(items.select(F.col("v").alias("item"), "gram"), "gram").select(F.col("v").alias("src"), (F.col("item") + SHIFT).cast("bigint").alias("dst")).distinct())
     if name == "conv_role":
@@ -90,14 +90,15 @@ def user_next(events: DataFrame) -> DataFrame:
     return canonicalize(pairs, "u", "nxt")
 
 
-def word_grams(text: str, n: int):
-    words = F.split(F.col(text), r"\s+")
-    return F.when(F.size(words) >= n, F.transform(F.sequence(F.lit(1), F.greatest(F.size(words) - n + 1, F.lit(1))), lambda i: F.array_join(F.slice(words, i, n), " "))).otherwise(F.array().cast("array<string>"))
+def word_grams(rows: DataFrame, key: str, text: str, n: int) -> DataFrame:
+    """v, gram: every run of n words. The words are a column of their own, so that the text is split once and not for every run."""
+    words = rows.select(F.col(key).cast("bigint").alias("v"), F.split(F.col(text), r"\s+").alias("ws")).where(F.size("ws") >= n)
+    return words.select("v", F.explode(F.transform(F.sequence(F.lit(1), F.size("ws") - n + 1), lambda i: F.array_join(F.slice("ws", i, n), " "))).alias("gram"))
 
 
 def shared_shingles(docs: DataFrame, n: int, most: int) -> DataFrame:
     """Documents that share a run of n words which at most `most` documents hold."""
-    grams = docs.select(F.col("doc_id").cast("bigint").alias("v"), F.explode(word_grams("text", n)).alias("gram")).select("v", F.xxhash64("gram").alias("g")).distinct()
+    grams = word_grams(docs, "doc_id", "text", n).select("v", F.xxhash64("gram").alias("g")).distinct()
     rare = grams.groupBy("g").agg(F.count("*").alias("n")).where(F.col("n").between(2, most)).select("g")
     return shared_key(grams.join(rare, "g"), "g", "v")
 
