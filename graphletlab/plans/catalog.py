@@ -373,19 +373,21 @@ def vertex_sequence(spark, sf_dir):
 # ---- orders ------------------------------------------------------------------------------------------------------
 
 
-@query(f"""with recursive {q.GRAPHS[MID]}, {q.ARCS}, verts as (select distinct src as v from arcs), peel as (
+_EXACT = f"""with recursive {q.GRAPHS[MID]}, {q.ARCS}, verts as (select distinct src as v from arcs), peel as (
 select 0::bigint as i, []::bigint[] as gone, null::bigint as v, null::bigint as d union all
 select p.i + 1, list_append(p.gone, t.v), t.v, t.d from peel p, lateral (select x.v, count(a.dst)::bigint as d from verts x left join arcs a on a.src = x.v and not list_contains(p.gone, a.dst) where not list_contains(p.gone, x.v) group by x.v order by d desc, x.v limit 1) t)
-select v, i - 1 as rank, d from peel where i > 0""")
+select v, i - 1 as rank, d from peel where i > 0"""
+
+
+@query(_EXACT)
 def exact_order_small(spark, sf_dir):
     return od.exact_order(graph_of(spark, sf_dir, MID))
 
 
-@query()
+@query(_EXACT)
 def exact_order_by_passes(spark, sf_dir):
-    """A scan a vertex, on the part of the graph that the ten vertices of largest degree make."""
-    g = graph_of(spark, sf_dir, MID)
-    return od.exact_order_passes(Graph(induced(g.edges, od.static_degree_order(g).where("rank < 10").select("v"))))[0]
+    """A scan a vertex: the baseline whose passes grow with the graph."""
+    return od.exact_order_passes(graph_of(spark, sf_dir, MID), most=2000)[0]
 
 
 def _violations(g: Graph, order: DataFrame, eps: float) -> DataFrame:
@@ -505,7 +507,7 @@ def sample_k3_static(spark, sf_dir):
 
 
 _Q3 = """, three as (select s, arg_min(v, rank) as v, min(rank) as r from (select s, unnest(s) as v from triples) join ord using (v) group by s),
-named as (select t.*, list_filter(s, x -> x <> v)[1] as a, list_filter(s, x -> x <> v)[2] as b from three t),
+named as (select t.*, list_filter(s, lambda x: x <> v)[1] as a, list_filter(s, lambda x: x <> v)[2] as b from three t),
 dg as (select n.s, n.v, n.a, n.b, (select count(*) from ranked where src = n.v and dst_rank >= n.r) as dv, (select count(*) from ranked where src = n.a and dst_rank >= n.r) as da, (select count(*) from ranked where src = n.b and dst_rank >= n.r) as db,
  (select count(*) from edges where src = least(n.v, n.a) and dst = greatest(n.v, n.a)) as va, (select count(*) from edges where src = least(n.v, n.b) and dst = greatest(n.v, n.b)) as vb, (select count(*) from edges where src = least(n.a, n.b) and dst = greatest(n.a, n.b)) as ab from named n)
 select array_to_string(s, '-') as members, round(va / dv::double * (vb + ab) / greatest(dv + da - 2, 1) + vb / dv::double * (va + ab) / greatest(dv + db - 2, 1), 9) as q from dg"""
