@@ -86,9 +86,13 @@ def test_batches_over_tables_equal_batches_in_a_task(spark):
     assert sorted(map(tuple, local.collect())) == sorted(map(tuple, spread.collect()))
 
 
-def test_one_batch_a_round_breaks_a_clique(spark):
-    g = graph(spark, list(combinations(range(12), 2)))
+def test_one_batch_a_round_breaks_the_guarantee(spark):
+    both_sides = [(a, b) for a in range(6) for b in range(6, 12)]
+    leaves = [(6 + i, 20 + i) for i in range(6)]  # all that the second side keeps once the first one has gone before it
+    star = [(50, 51 + i) for i in range(4)]
+    g = graph(spark, both_sides + leaves + star)
     assert od.check_order(g, od.naive_batch_order(g, 0.5)[0], 0.5).count() > 0
+    assert od.check_order(g, od.batched_order(g, 0.5, 1)[0], 0.5).count() == 0
 
 
 def test_theta_anchors(spark, sf_dir):
