@@ -290,21 +290,19 @@ def core_order(g: Graph, edge_budget: int = TASK_EDGES) -> DataFrame:
 
 
 def core_numbers(g: Graph, most_rounds: int = 10_000) -> DataFrame:
-    """v, core by levels over tables: each level removes what has too small a degree until nothing has."""
-    alive, found, level = write_scratch(g.edges, "alive"), None, 1
+    """v, core over tables: each round removes what has no more than the level's degree; the level rises to the least degree left."""
+    alive, rest, found, level = g.edges, g.vertices.select("v"), None, 0
     for _ in range(most_rounds):
-        deg = to_arcs(alive).groupBy(F.col("src").alias("v")).agg(F.count("*").alias("deg"))
-        low = write_scratch(deg.where(F.col("deg") < level).select("v"), "low")
-        if low.limit(1).count():
-            alive = write_scratch(remove(alive, low), "alive")
-            continue
-        at_least = write_scratch(deg.select("v", F.lit(level).cast("bigint").alias("core")), "core")
-        if not at_least.limit(1).count():
+        deg = rest.join(to_arcs(alive).groupBy(F.col("src").alias("v")).agg(F.count("*").alias("deg")), "v", "left").select("v", F.coalesce("deg", F.lit(0)).alias("deg"))
+        deg = write_scratch(deg, "degrees")
+        least = deg.agg(F.min("deg")).first()[0]
+        if least is None:
             break
-        found = at_least if found is None else found.unionByName(at_least)
-        level += 1
-    base = g.vertices.select("v", F.lit(0).cast("bigint").alias("core"))
-    return (base if found is None else base.unionByName(found)).groupBy("v").agg(F.max("core").alias("core"))
+        level = max(level, least)
+        gone = deg.where(F.col("deg") <= level).select("v", F.lit(level).cast("bigint").alias("core"))
+        found = gone if found is None else found.unionByName(gone)
+        rest, alive = deg.where(F.col("deg") > level).select("v"), write_scratch(remove(alive, gone), "alive")
+    return found if found is not None else g.vertices.select("v", F.lit(0).cast("bigint").alias("core"))
 
 
 def static_degree_order(g: Graph) -> DataFrame:

@@ -111,6 +111,11 @@ def test_star_and_clique(spark):
     assert core[0] < min(core[v] for v in range(100, 104))
 
 
+def test_core_numbers_agree(spark, sf_dir):
+    for g in (table_graph(spark, sf_dir, "cosupp_rf").written(), graph(spark, TAIL)):
+        assert sorted(map(tuple, od.core_numbers(g).select("v", "core").collect())) == sorted(map(tuple, od.core_order(g).select("v", "core").collect()))
+
+
 def test_nonempty_variants_agree(spark, sf_dir):
     for g in (table_graph(spark, sf_dir, "geo_tree").written(), graph(spark, [(1, 2), (2, 3), (3, 4), (6, 7), (7, 8), (8, 6)])):
         order = od.static_degree_order(g).cache()
