@@ -10,6 +10,7 @@ from graphletlab.operators import buckets as bk
 from graphletlab.operators import exact as ex
 from graphletlab.operators import orders as od
 from graphletlab.operators import sampling as sm
+from graphletlab.operators.components import connected_components
 from graphletlab.operators.graph import Graph, canonicalize, forward_degrees, ranked_arcs
 from graphletlab.plans import ledger as lg
 from graphletlab.sources.table_graphs import table_graph
@@ -181,6 +182,15 @@ def test_samplers_and_costs(spark):
     assert got.count() == 30 and ledger.accepted == 30
 
 
+def test_components_by_stars_and_in_a_task(spark):
+    edges = [(i, i + 1) for i in range(12)] + [(40, 30), (35, 40), (7, 7), (60, 50)]
+    want = {**{i: 0 for i in range(13)}, 30: 30, 35: 30, 40: 30, 50: 50, 60: 50}
+    table = spark.createDataFrame(edges, "a bigint, b bigint")
+    for most in (0, 100):
+        assert {r["v"]: r["component"] for r in connected_components(table, task_edges=most).collect()} == want
+    assert connected_components(table.where("a = b")).count() == 0
+
+
 def test_empty_graph(spark):
     g = graph(spark, [])
     assert g.n == 0 and od.exact_order(g).count() == 0
