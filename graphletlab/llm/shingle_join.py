@@ -292,13 +292,15 @@ def near_components(df: DataFrame, n: int, percent: int, doc_id: str = "doc_id",
     names = named.groupBy("h1", "h2").agg(F.min("doc_id").alias("class_id"))
     classes = write_scratch(named.groupBy("h1", "h2").agg(F.min(F.struct("doc_id", "n", "payload")).alias("first")).select("h1", "h2", "first.*").dropDuplicates(["doc_id"]), "shingle-classes")
     rare = rare_members(df, n, percent, order, doc_id, text)
-    rare = rare.join(names.select(F.col("class_id").alias("doc_id")).distinct(), "doc_id", "left_semi").where(F.size("rare") > 0)
+    rare = rare.join(names.select(F.col("class_id").alias("doc_id")).distinct(), "doc_id", "left_semi").where(F.size("rare") > 0).dropDuplicates(["doc_id"])
     rows = rare.select(F.explode("rare").alias("key"), "doc_id")
-    shared = rows.groupBy("key").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi")).where("lo != hi").select("key")
-    groups = write_scratch(rows.join(shared, "key", "left_semi"), "shingle-groups")
+    sets = [F.bit_xor(F.xxhash64(F.lit(seed), "doc_id")).alias(f"x{seed}") for seed in range(2)]
+    shared = rows.groupBy("key").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi"), F.count("*").alias("members"), *sets).where("lo != hi")
+    shared = shared.groupBy("lo", "hi", "members", "x0", "x1").agg(F.min("key").alias("key")).select("key", "members")  # families share many members; one group of the same classes is enough
+    groups = write_scratch(rows.join(shared, "key"), "shingle-groups")
     links, components = None, None
     for step in range(stars + 1):
-        own = with_components(groups, components)
+        own = with_components(groups if not step else groups.where("members > 2"), components)  # the first star compares all of a group of two
         if step:
             own = write_scratch(open_groups(own), "shingle-open")
         pairs = pass_bitmaps(star_pairs(own, step), classes, percent) if step < stars else tile_pairs(own, classes, percent)
