@@ -50,9 +50,10 @@ def shingle_set(data: bytes, n: int, hashes: WordHashes) -> np.ndarray:
 
 
 def parity_bitmap(members: np.ndarray) -> bytes:
-    """Bit b: the parity of members with hash b. From 64 bits on, as many as half of the members, to a power of two."""
+    """Bit b: the parity of members with hash b. A power of two of bits, from 64 on, two to four for each member: then few
+    differences fall on the same bit, and pairs just short of the threshold are told from those above it."""
     bits = 64
-    while 2 * bits < len(members):
+    while bits < 2 * len(members):
         bits *= 2
     odd = np.bincount((mixed(members) % np.uint64(bits)).astype(np.int64), minlength=bits) & 1
     return np.packbits(odd.astype(np.uint8), bitorder="little").tobytes()
