@@ -7,7 +7,8 @@ import xxhash
 
 from graphletlab.llm.batches import TwoAges
 
-CACHE_ENTRIES = 400_000
+#: Distinct words that a worker keeps hashed, in each of two ages. A miss costs little more than a hit, so few are enough.
+CACHE_ENTRIES = 60_000
 _MULTIPLIER, _STEP = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 _SHIFT = np.uint64(29)
 

@@ -291,7 +291,7 @@ def near_components(df: DataFrame, n: int, percent: int, doc_id: str = "doc_id",
     documents = described.where(F.col("kind") == _SET)
     named = documents.where((F.col("n") > 0) & F.col("doc_id").isNotNull())
     names = named.groupBy("h1", "h2").agg(F.min("doc_id").alias("class_id"))
-    classes = write_scratch(named.groupBy("h1", "h2").agg(F.min(F.struct("doc_id", "n", "payload")).alias("first")).select("h1", "h2", "first.*").dropDuplicates(["doc_id"]), "shingle-classes")
+    classes = write_scratch(named.join(names.select("h1", "h2", F.col("class_id").alias("doc_id")), ["h1", "h2", "doc_id"], "left_semi").select("doc_id", "n", "payload"), "shingle-classes")
     rare = rare_members(df, n, percent, order, doc_id, text)
     rare = rare.join(names.select(F.col("class_id").alias("doc_id")).distinct(), "doc_id", "left_semi").where(F.size("rare") > 0).dropDuplicates(["doc_id"])
     rows = rare.select(F.explode("rare").alias("key"), "doc_id")
