@@ -23,6 +23,8 @@ from graphletlab.llm.batches import TwoAges, append_columns, as_text
 
 #: Ranks of one bitmap word.
 WORD_BITS = 8
+LOW = (1 << WORD_BITS) - 1
+_BITS = [1 << i for i in range(1 << WORD_BITS)]
 #: Distinct pre-tokens that a worker keeps encoded, in each of two ages; longer pre-tokens aren't kept.
 CACHE_ENTRIES, CACHE_LENGTH = 400_000, 48
 
@@ -41,23 +43,29 @@ class RankQueue:
             bucket.append(position)
             return
         self.buckets[rank] = [position]
-        word = rank >> WORD_BITS
-        self.words[word] = self.words.get(word, 0) | 1 << (rank & (1 << WORD_BITS) - 1)
-        self.top |= 1 << word
+        word, bit = rank >> WORD_BITS, _BITS[rank & LOW]
+        bits = self.words.get(word)
+        if bits is None:
+            self.words[word] = bit
+            self.top |= 1 << word
+        else:
+            self.words[word] = bits | bit
 
     def pop(self) -> tuple[int, list[int]]:
         """The least rank and its whole bucket, leftmost position first."""
-        word = (self.top & -self.top).bit_length() - 1
-        bits = self.words[word]
+        top, words = self.top, self.words
+        word = (top & -top).bit_length() - 1
+        bits = words[word]
         low = bits & -bits
         if bits == low:
-            self.top ^= 1 << word
-            del self.words[word]
+            self.top = top & (top - 1)
+            del words[word]
         else:
-            self.words[word] = bits ^ low
-        rank = word << WORD_BITS | low.bit_length() - 1
+            words[word] = bits ^ low
+        rank = (word << WORD_BITS) + low.bit_length() - 1
         bucket = self.buckets.pop(rank)
-        bucket.sort()
+        if len(bucket) > 1:
+            bucket.sort()
         return rank, bucket
 
 
@@ -76,17 +84,18 @@ class RankTable:
         ranks, longest = self.ranks, self.longest
         if (whole := ranks.get(piece)) is not None:
             return [whole]
-        n = len(piece)
+        n, get = len(piece), ranks.get
         end = list(range(1, n + 1))  # of the part that starts here; also where the next part starts
         before = list(range(-1, n - 1))
         pair = [-1] * (n + 1)  # the rank of the part that starts here joined with the next one
         queue = RankQueue()
+        push, pop = queue.push, queue.pop
         for i in range(n - 1):
-            if (rank := ranks.get(piece[i : i + 2])) is not None:
+            if (rank := get(piece[i : i + 2])) is not None:
                 pair[i] = rank
-                queue.push(rank, i)
+                push(rank, i)
         while queue.top:
-            rank, bucket = queue.pop()
+            rank, bucket = pop()
             for k, i in enumerate(bucket):
                 if pair[i] != rank:
                     continue  # stale
@@ -96,20 +105,23 @@ class RankTable:
                 least = rank
                 if stop < n:
                     before[stop] = i
-                    if end[stop] - i <= longest and (new := ranks.get(piece[i : end[stop]])) is not None:
+                    after = end[stop]
+                    if after - i <= longest and (new := get(piece[i:after])) is not None:
                         pair[i] = new
-                        queue.push(new, i)
-                        least = min(least, new)
-                if (h := before[i]) >= 0:
+                        push(new, i)
+                        least = new
+                h = before[i]
+                if h >= 0:
                     pair[h] = -1
-                    if stop - h <= longest and (new := ranks.get(piece[h:stop])) is not None:
+                    if stop - h <= longest and (new := get(piece[h:stop])) is not None:
                         pair[h] = new
-                        queue.push(new, h)
-                        least = min(least, new)
+                        push(new, h)
+                        if new < least:
+                            least = new
                 if least < rank:  # a better merge has come up: the rest of this bucket waits
                     for later in bucket[k + 1 :]:
                         if pair[later] == rank:
-                            queue.push(rank, later)
+                            push(rank, later)
                     break
         ids, i = [], 0
         while i < n:
