@@ -10,21 +10,30 @@ from __future__ import annotations
 import json
 import os
 import re
+import unicodedata
+from collections.abc import Callable
 from functools import lru_cache
 
 import numpy as np
 
-from graphletlab.llm.batches import TwoAges
-
-CACHE_ENTRIES, CACHE_LENGTH = 400_000, 64
+#: Distinct pieces that a worker keeps encoded, in each of two ages; longer pieces aren't kept.
+CACHE_ENTRIES, CACHE_LENGTH = 500_000, 64
 _LONE_SPACE = re.compile(r"(?<=\S) (?=\S)")
 
+#: Signs that are no part of a token of letters or digits before them.
+_SIGNS = ",.;:!?*#$%&|"
+
+
+def _settled(c: str) -> bool:
+    """A letter or digit that normalisation leaves one."""
+    return c.isalnum() and (c.isascii() or len(c.lower()) == 1 and unicodedata.is_normalized("NFC", c) and c.lower().isalnum())
+
 
 def _kind(path: str) -> str:
     with open(path, encoding="utf-8") as f:
         spec = json.load(f)
     pre, norm, added = spec.get("pre_tokenizer") or {}, spec.get("normalizer"), spec.get("added_tokens", [])
-    if spec.get("truncation") or spec.get("padding") or any(a.get("lstrip") or a.get("rstrip") or a.get("single_word") or re.search(r"\s", a["content"]) for a in added):
+    if spec.get("truncation") or spec.get("padding") or any(a.get("lstrip") or a.get("rstrip") or a.get("single_word") or re.search(r"[\sA-Z,.;:!?*#$%&]", a["content"]) for a in added):
         return "whole"
     if pre.get("type") == "ByteLevel" and pre.get("use_regex", True) and not pre.get("add_prefix_space") and norm is None:
         return "space starts"
@@ -34,38 +43,76 @@ def _kind(path: str) -> str:
     return "whole"
 
 
+class PieceCache:
+    """Ids of pieces as bytes; encode_all gives those of a list of pieces that aren't known."""
+
+    def __init__(self, encode_all: Callable[[list[str]], list[bytes]]):
+        self.encode_all, self.young, self.old = encode_all, {}, {}
+
+    def learn(self, pieces: set[str]) -> None:
+        """Afterwards every piece is in young."""
+        if len(self.young) >= CACHE_ENTRIES:
+            self.old, self.young = self.young, {}
+        need = pieces - self.young.keys()
+        back = {k: self.old[k] for k in need if k in self.old}
+        self.young.update(back)
+        new = list(need - back.keys())
+        if new:
+            self.young.update(zip(new, self.encode_all(new)))
+
+
 @lru_cache(4)
-def encoder(path: str):
-    """From a text to its ids as little-endian 32-bit bytes, without special tokens."""
+def encoder(path: str) -> Callable[[list[str]], list[bytes]]:
+    """From texts to their ids as little-endian 32-bit bytes, without special tokens."""
     os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
     from tokenizers import Tokenizer
 
     library, kind = Tokenizer.from_file(path), _kind(path)
 
-    def packed(text: str) -> bytes:
-        return np.array(library.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
-
-    def after_space(piece: str) -> bytes:
-        return packed(" " + piece)
+    def packed(texts: list[str]) -> list[bytes]:
+        return [np.array(e.ids, "<u4").tobytes() for e in library.encode_batch_fast(texts, add_special_tokens=False)]
 
-    cache = TwoAges(after_space if kind == "space starts" else packed, CACHE_ENTRIES)
-    cached, make = cache.__getitem__, cache.make
+    if kind == "whole":
+        return packed
 
-    def rest(pieces: list[str]) -> bytes:
-        if pieces and len(max(pieces, key=len)) > CACHE_LENGTH:
-            return b"".join([cached(p) if len(p) <= CACHE_LENGTH else make(p) for p in pieces])
-        return b"".join(map(cached, pieces))
+    def stems(prefix: str) -> Callable[[list[str]], list[bytes]]:
+        """Encodes pieces with prefix before them; signs at the end of a piece are looked up apart."""
+        ends = PieceCache(packed)
+        bodies = PieceCache(lambda pieces: packed([prefix + p for p in pieces]))
 
-    if kind == "space dropped":
-        return lambda text: rest(text.split(" "))
-    if kind == "space starts":
-
-        def encode(text: str) -> bytes:
-            first, *more = _LONE_SPACE.split(text)
-            return packed(first) + rest(more)
+        def encode(pieces: list[str]) -> list[bytes]:
+            split = []
+            for p in pieces:
+                body = p.rstrip(_SIGNS)
+                split.append((body, p[len(body) :]) if body and len(body) < len(p) and _settled(body[-1]) else (p, ""))
+            bodies.learn({b for b, _ in split})
+            ends.learn({e for _, e in split if e})
+            known, signs = bodies.young, ends.young
+            return [known[b] + signs[e] if e else known[b] for b, e in split]
 
         return encode
-    return packed
+
+    spaced = PieceCache(stems(" " if kind == "space starts" else ""))
+    first = PieceCache(packed)
+
+    def encode(texts: list[str]) -> list[bytes]:
+        if kind == "space dropped":
+            parts = [t.encode().lower().decode().split(" ") for t in texts]  # A-Z only: the library's lower-casing would do the same
+            heads = None
+        else:
+            parts = [_LONE_SPACE.split(t) for t in texts]
+            heads = [p.pop(0) for p in parts]
+            first.learn({h for h in heads if len(h) <= CACHE_LENGTH})
+        long = [bool(p) and len(max(p, key=len)) > CACHE_LENGTH for p in parts]
+        spaced.learn(set().union(*([x for x in p if len(x) <= CACHE_LENGTH] if big else p for p, big in zip(parts, long))))
+        known, out = spaced.young.__getitem__, []
+        for p, big in zip(parts, long):
+            out.append(b"".join([known(x) if len(x) <= CACHE_LENGTH else spaced.encode_all([x])[0] for x in p]) if big else b"".join(map(known, p)))
+        if heads is not None:
+            out = [(first.young[h] if len(h) <= CACHE_LENGTH else packed([h])[0]) + o for h, o in zip(heads, out)]
+        return out
+
+    return encode
 
 
 @lru_cache(4)

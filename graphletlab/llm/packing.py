@@ -53,8 +53,8 @@ def tokenize_pieces(df: DataFrame, tokenizer_path: str, end_id: int, capacity: i
         for batch in batches:
             for part in slices(batch):
                 rows, ids = [], []
-                for i, x in zip(part.column(0).to_pylist(), as_text(part.column(1))):
-                    data = encode(x) + end
+                for i, data in zip(part.column(0).to_pylist(), encode(as_text(part.column(1)))):
+                    data += end
                     for k, (start, length) in enumerate(cut(len(data) // 4, capacity)):
                         own = data[4 * start : 4 * (start + length)]
                         rows.append((i, k, start, length, zlib.crc32(own), shard))

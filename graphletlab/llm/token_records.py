@@ -93,8 +93,8 @@ def write_records(df: DataFrame, folder: str, tokenizer_path: str, end_id: int,
                         store.create_dir(top, recursive=True)
                         out = store.open_output_stream(temporary)
                     rows = []
-                    for i, x in zip(part.column(0).to_pylist(), as_text(part.column(1))):
-                        ids = np.concatenate([np.frombuffer(encode(x), "<u4"), end])
+                    for i, data in zip(part.column(0).to_pylist(), encode(as_text(part.column(1)))):
+                        ids = np.concatenate([np.frombuffer(data, "<u4"), end])
                         framed = frame(pack_ids(ids, width))
                         out.write(framed)
                         rows.append((shard, record, i, at, len(framed), start, len(ids)))
