@@ -16,8 +16,8 @@ from functools import lru_cache
 
 import numpy as np
 
-#: Distinct pieces that a worker keeps encoded, in each of two ages; longer pieces aren't kept.
-CACHE_ENTRIES, CACHE_LENGTH = 500_000, 64
+#: Distinct pieces that each of a worker's caches keeps encoded, in each of two ages; longer pieces aren't kept.
+CACHE_ENTRIES, CACHE_LENGTH = 200_000, 64
 _LONE_SPACE = re.compile(r"(?<=\S) (?=\S)")
 
 #: Signs that are no part of a token of letters or digits before them.
