@@ -26,7 +26,7 @@ from graphletlab.plans import sql_texts as q
 from graphletlab.plans import workloads as wl
 from graphletlab.session import scratch_path, ship_package, write_scratch
 from graphletlab.sources.edges import load_edges, register_sources, save_edges
-from graphletlab.sources.table_graphs import SHIFT, shared_key, shared_shingles, table_graph
+from graphletlab.sources.table_graphs import SHIFT, placed_grams, shared_key, shared_members, shared_shingles, table_graph
 from graphletlab.streaming import passes as st
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -259,6 +259,12 @@ def shingle_edges(spark, sf_dir):
     return shared_shingles(table(spark, sf_dir, "documents"), 5, 8)
 
 
+@query(r"with w as (select doc_id, string_split_regex(text, '\s+') as ws from documents), placed as (select doc_id as v, i as pos, array_to_string(ws[i:i + 4], ' ') as gram from (select doc_id, ws, unnest(range(1, len(ws) - 3)) as i from w where len(ws) >= 5)), own as (select v, gram, min(pos)::bigint as pos from placed group by v, gram) select v, pos, first_value(v) over (partition by gram order by v) as first_v, first_value(pos) over (partition by gram order by v) as first_pos, count(*) over (partition by gram)::bigint as n_holders from own qualify n_holders >= 2")
+def shingle_members(spark, sf_dir):
+    """Each document and place of every shared run of five words, with the run's smallest document: all that is shared, of which shingle_edges has the pairs under runs of two to eight holders."""
+    return shared_members(placed_grams(table(spark, sf_dir, "documents"), "doc_id", "text", 5), "g").drop("g")
+
+
 @query(r"with w as (select item_id as v, string_split_regex(text, '\s+') as ws from benchmark), d as (select doc_id as v, string_split_regex(text, '\s+') as ws from documents), gi as (select distinct v, array_to_string(ws[i:i + 7], ' ') as g from (select v, ws, unnest(range(1, len(ws) - 6)) as i from w where len(ws) >= 8)), gd as (select distinct v, array_to_string(ws[i:i + 7], ' ') as g from (select v, ws, unnest(range(1, len(ws) - 6)) as i from d where len(ws) >= 8)) select distinct gd.v as src, gi.v + 1000000000 as dst from gd join gi using (g)")
 def bench_edges(spark, sf_dir):
     return table_graph(spark, sf_dir, "bench_doc").edges

@@ -65,15 +65,14 @@ def table_graph(spark: SparkSession, sf_dir: str, name: str) -> Graph:
     if name == "emb_knn":
         return Graph(nearest_neighbours(t("embeddings"), 5))
     if name == "doc_shingle":
-        return Graph(shared_shingles(t("documents"), 5, 8))
+        return Graph(held_shared(shared_members(placed_grams(t("documents"), "doc_id", "text", 5), "g"), "g"))
     if name == "bench_doc":
         grams = lambda rows, key: word_grams(rows, key, "text", 8).distinct()
         docs, items = grams(t("documents"), "doc_id"), grams(t("benchmark"), "item_id")
         return Graph(docs.join(items.select(F.col("v").alias("item"), "gram"), "gram").select(F.col("v").alias("src"), (F.col("item") + SHIFT).cast("bigint").alias("dst")).distinct())
     if name == "conv_role":
-        words = t("conversations").select(F.col("conv_id").cast("bigint").alias("v"), F.explode(F.split(F.lower("text"), r"\s+")).alias("w")).distinct()
-        rare = words.groupBy("w").agg(F.count("*").alias("n")).where("n between 2 and 4").select("w")
-        return Graph(shared_key(words.join(rare, "w"), "w", "v"))
+        words = t("conversations").select(F.col("conv_id").cast("bigint").alias("v"), F.posexplode(F.split(F.lower("text"), r"\s+")).alias("pos", "w"))
+        return Graph(held_shared(shared_members(words, "w"), "w"))
     raise KeyError(name)
 
 
@@ -96,8 +95,30 @@ def word_grams(rows: DataFrame, key: str, text: str, n: int) -> DataFrame:
     return words.select("v", F.explode(F.transform(F.sequence(F.lit(1), F.size("ws") - n + 1), lambda i: F.array_join(F.slice("ws", i, n), " "))).alias("gram"))
 
 
+def placed_grams(rows: DataFrame, key: str, text: str, n: int) -> DataFrame:
+    """v, pos, g: every run of n words by its first word's place from 1, and its hash of 64 bits."""
+    words = rows.select(F.col(key).cast("bigint").alias("v"), F.split(F.col(text), r"\s+").alias("ws")).where(F.size("ws") >= n)
+    placed = words.select("v", F.posexplode(F.transform(F.sequence(F.lit(1), F.size("ws") - n + 1), lambda i: F.xxhash64(F.array_join(F.slice("ws", i, n), " ")))).alias("at", "g"))
+    return placed.select("v", (F.col("at") + 1).cast("bigint").alias("pos"), "g")
+
+
+def shared_members(rows: DataFrame, key: str) -> DataFrame:
+    """key, v, pos, first_v, first_pos, n_holders: each vertex and its first place of every key that two vertices or more hold, however
+    many, with the smallest of them. As many rows as the input's at most, where pairs would be their square; shuffled once, by the key.
+    """
+    held = Window.partitionBy(key)
+    own = rows.repartition(key).groupBy(key, "v").agg(F.min("pos").alias("pos"))
+    out = own.select(key, "v", "pos", F.min(F.struct("v", "pos")).over(held).alias("first"), F.count("*").over(held).alias("n_holders"))
+    return out.where("n_holders >= 2").select(key, "v", "pos", F.col("first.v").alias("first_v"), F.col("first.pos").alias("first_pos"), "n_holders")
+
+
+def held_shared(members: DataFrame, key: str) -> DataFrame:
+    """Vertices tied to what they share, whose ids are negative hashes: two vertices share a key if they are two steps apart."""
+    return members.select(F.xxhash64(key).bitwiseOR(F.lit(-(1 << 63))).alias("src"), F.col("v").alias("dst")).distinct()
+
+
 def shared_shingles(docs: DataFrame, n: int, most: int) -> DataFrame:
-    """Documents that share a run of n words which at most `most` documents hold."""
+    """Documents that share a run of n words which at most `most` documents hold; `shared_members` has the runs that more hold."""
     grams = word_grams(docs, "doc_id", "text", n).select("v", F.xxhash64("gram").alias("g")).distinct()
     rare = grams.groupBy("g").agg(F.count("*").alias("n")).where(F.col("n").between(2, most)).select("g")
     return shared_key(grams.join(rare, "g"), "g", "v")
