@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame, SparkSession
 
 from graphletlab.operators import buckets as bk
@@ -27,11 +29,11 @@ def _table(spark: SparkSession, rows: list[tuple]) -> DataFrame:
 
 
 def passes_by_eps(spark: SparkSession, sf_dir: str, name: str, workload: str, eps=EPS, budget_share: float = 0.5) -> DataFrame:
-    """Preprocessing passes and memory of both orders by eps, with a budget of half as many edges as vertices."""
+    """Preprocessing passes and memory of both orders by eps, both within the same budget: half as many edges as vertices unless told otherwise."""
     g = table_graph(spark, sf_dir, name).written(name)
     budget, rows = int(g.n * budget_share), []
     for e in eps:
-        _, led = od.batched_order(g, e, 1)
+        _, led = od.batched_order(g, e, 1, budget)
         rows.append(_row(workload, name, "batched", g, led, eps=e, budget=budget))
         _, led = od.budgeted_order(g, e, budget)
         rows.append(_row(workload, name, "budgeted", g, led, eps=e, budget=budget))
@@ -39,11 +41,11 @@ def passes_by_eps(spark: SparkSession, sf_dir: str, name: str, workload: str, ep
 
 
 def w2_passes_sparse(spark, sf_dir):
-    return passes_by_eps(spark, sf_dir, "copart_r", "w2", (0.25, 1.0, 2.0), 2.0)
+    return passes_by_eps(spark, sf_dir, "copart_r", "w2")
 
 
 def w3_passes_dense(spark, sf_dir):
-    return passes_by_eps(spark, sf_dir, "dense08", "w3", (0.5, 2.0))
+    return passes_by_eps(spark, sf_dir, "dense08", "w3")
 
 
 def w7_trials_by_eps(spark, sf_dir):
@@ -79,12 +81,9 @@ def w11_schedules(spark, sf_dir):
 
 
 def w12_budgets(spark, sf_dir):
-    """The budgeted order by its budget."""
-    g, rows = table_graph(spark, sf_dir, "copart_r").written("copart_r"), []
-    for share in (1.0, 4.0):
-        _, led = od.budgeted_order(g, 1.0, int(g.n * share))
-        rows.append(_row("w12", "copart_r", "budgeted", g, led, budget=int(g.n * share)))
-    return _table(spark, rows)
+    """Both orders by their budget, from a quarter of n to 4 n, and by eps."""
+    tables = [passes_by_eps(spark, sf_dir, "copart_r", "w12", budget_share=share) for share in (0.25, 0.5, 1.0, 2.0, 4.0)]
+    return reduce(DataFrame.unionByName, tables)
 
 
 def w10_success(spark, sf_dir):

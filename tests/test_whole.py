@@ -5,6 +5,8 @@ import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
+from graphletlab.plans import ledger as lg
+from graphletlab.plans import workloads as wl
 from graphletlab.sources.table_graphs import table_graph
 from test_entry import plain
 
@@ -37,3 +39,20 @@ def test_shingle_members_equal_sql(spark, sf_dir, family_dir, where):
     assert got == plain(con.sql(entry.oracle_sql()["shingle_members"]).df())
     if where == "family":
         assert {r[2] for r in got} == {'2', '10'}
+
+
+@pytest.mark.parametrize("work,shares", [(wl.w2_passes_sparse, [0.5]), (wl.w3_passes_dense, [0.5]), (wl.w12_budgets, [0.25, 0.5, 1.0, 2.0, 4.0])])
+def test_both_orders_keep_the_budget_at_every_eps(spark, sf_dir, monkeypatch, work, shares):
+    calls = []
+    note = lambda method, g, e, budget: (calls.append((method, e, budget, g.n)), (None, lg.Ledger(method).close()))[1]
+    monkeypatch.setattr(wl.od, "batched_order", lambda g, e, seed=1, edge_budget=None: note("batched", g, e, edge_budget))
+    monkeypatch.setattr(wl.od, "budgeted_order", lambda g, e, edge_budget=None: note("budgeted", g, e, edge_budget))
+    rows = {(r["method"], r["eps"], r["budget"]) for r in work(spark, sf_dir).collect()}
+    n = calls[0][3]
+    assert rows == {c[:3] for c in calls} == {(m, e, int(n * s)) for m in ("batched", "budgeted") for e in wl.EPS for s in shares}
+
+
+def test_batched_order_keeps_its_guarantee_within_a_budget(spark):
+    clique = wl.Graph(spark.createDataFrame([(a, b) for a in range(7) for b in range(a + 1, 7)] + [(0, 10), (10, 11)], "src bigint, dst bigint")).written("clique")
+    order, led = wl.od.batched_order(clique, 2.0, 1, clique.n // 2)
+    assert order.count() == clique.n and wl.od.check_order(clique, order, 2.0).count() == 0 and led.peak_words < 3 * clique.n + 2 * clique.m
