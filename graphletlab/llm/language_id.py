@@ -10,7 +10,9 @@ its sharpness fitted to calibration rows, gives the score, and a text whose cros
 REJECT_SHARE of its language's calibration rows have is marked rejected.
 
 Learned from rows with text, language and id, of which a share by id hash is taken so that about TRAIN_DOCS of each
-language fit the model and CALIBRATION_DOCS calibrate it: both are bounds of the fit, not of what is predicted.
+language fit the model and CALIBRATION_DOCS calibrate it: both are bounds of the fit, not of what is predicted. A language
+with fewer rows than both together is fitted on all of them in the end; its limit is that of the fit without its calibration rows,
+and there is none if it has no others.
 Texts that are null or have no letter: `und`, score 0, not rejected. Without any training row every text is `und`.
 Rows with a null id are predicted but never learned from, and count as not held out. Extra columns pass through unless a result has their name.
 """
@@ -226,6 +228,11 @@ def train(df: DataFrame, doc_id: str = "doc_id", text: str = "text", lang: str =
     spread = 1 << 30
     draw = F.pmod(F.xxhash64("doc_id"), F.lit(spread))
 
+    totals: Counter = Counter()
+    for (name, _), n in sizes.items():
+        totals[name] += n
+    few = [name for name, n in totals.items() if n < train_docs + calibration_docs]
+
     def sample(fits: bool, most: int) -> DataFrame:
         share = F.create_map(*[x for (name, f), n in sizes.items() if f == fits for x in (F.lit(name), F.lit(int(min(1.0, most / n) * spread)))]) if any(f == fits for _, f in sizes) else None
         if share is None:
@@ -241,15 +248,28 @@ def train(df: DataFrame, doc_id: str = "doc_id", text: str = "text", lang: str =
 
         return work
 
-    counted = emit_rows(sample(True, train_docs), make, ["lang", "text"], {"lang": "string", "word": "string", "n": "bigint"}).groupBy("lang", "word").agg(F.sum("n").alias("n")).toArrow()  # of the bounded sample
-    words: dict[str, dict[str, int]] = {}
-    for name, word, n in zip(*(counted.column(c).to_pylist() for c in ("lang", "word", "n"))):
-        words.setdefault(name, {})[word] = n
+    def counted(chosen: DataFrame) -> dict[str, dict[str, int]]:
+        table = emit_rows(chosen, make, ["lang", "text"], {"lang": "string", "word": "string", "n": "bigint"}).groupBy("lang", "word").agg(F.sum("n").alias("n")).toArrow()  # of the bounded sample
+        words: dict[str, dict[str, int]] = {}
+        for name, word, n in zip(*(table.column(c).to_pylist() for c in ("lang", "word", "n"))):
+            words.setdefault(name, {})[word] = n
+        return words
+
+    words = counted(sample(True, train_docs))
+    model = fit(words) if words else None
+    if model is not None:
+        calibrate(model, cross_entropies(sample(False, calibration_docs).select("lang", "text"), model).select("lang", "ce").toArrow())  # of the bounded sample
+    if not few:
+        return model
+    words |= counted(rows.where(F.col("lang").isin(few)))
     if not words:
         return None
-    model = fit(words)
-    calibrate(model, cross_entropies(sample(False, calibration_docs).select("lang", "text"), model).select("lang", "ce").toArrow())  # of the bounded sample
-    return model
+    whole = fit(words)
+    whole.limits = np.full(len(whole.languages), np.inf)
+    if model is not None:
+        whole.sharpness = model.sharpness
+        whole.limits[np.searchsorted(whole.languages, model.languages)] = model.limits
+    return whole
 
 
 def calibrate(model: Model, rows: pa.Table) -> None:

@@ -1,10 +1,14 @@
 """What earlier forms left out."""
 
+import zlib
+
 import duckdb
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
+from graphletlab.llm import language_id
 from graphletlab.plans import ledger as lg
 from graphletlab.plans import workloads as wl
 from graphletlab.sources.table_graphs import table_graph
@@ -56,3 +60,14 @@ def test_batched_order_keeps_its_guarantee_within_a_budget(spark):
     clique = wl.Graph(spark.createDataFrame([(a, b) for a in range(7) for b in range(a + 1, 7)] + [(0, 10), (10, 11)], "src bigint, dst bigint")).written("clique")
     order, led = wl.od.batched_order(clique, 2.0, 1, clique.n // 2)
     assert order.count() == clique.n and wl.od.check_order(clique, order, 2.0).count() == 0 and led.peak_words < 3 * clique.n + 2 * clique.m
+
+
+def test_a_language_with_calibration_rows_alone_gets_a_model(spark):
+    part = lambda i: zlib.crc32(str(i).encode()) % 5
+    rare = [i for i in range(1000, 1100) if part(i) == 1][:3]
+    rows = [(i, "the other thing on her ring " * 8, "en") for i in range(60)] + [(i, "жук ежик нож лужа " * 8, "ru") for i in rare] + [(2000, "ежик жук", None)]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, lang string")
+    model = language_id.train(docs)
+    assert model.languages == ["en", "ru"] and np.isfinite(model.limits[0]) and np.isinf(model.limits[1])
+    got = {r["doc_id"]: r["lang_pred"] for r in language_id.predict(docs, model).collect()}
+    assert {got[i] for i in (*rare, 2000)} == {"ru"} and {got[i] for i in range(60)} == {"en"}
