@@ -1,13 +1,12 @@
-"""Sparse suffix arrays: passages of many words that documents share.
+"""Passages of many words that documents share, by hashes of suffixes at minimisers.
 
 Of a document's suffixes those at minimisers stay: in each window of MIN_WORDS words the run of KEY_WORDS words with
 the least hash, so that equal windows keep equal suffixes, at equal places in them, wherever they occur. A kept suffix carries its
-first KEY_WORDS words' hash (the bucket it sorts into) and, by hash, its whole context: the words from the first to the
-last window that chose it. Sorting by both brings equal contexts side by side; in such a row of neighbours all windows
-repeat. In a bucket with several contexts, neighbours agree for a part of them only: there a match is extended to
-the left and right place by place, each window being compared as a whole. A plain comparison with the next suffix in
-sorted order would miss a window whose left part agrees with a suffix further away; so equality is sought by hash
-among all suffixes of the bucket, each counted once for all its copies.
+first KEY_WORDS words' hash (its bucket) and, by hash, its whole context: the words from the first to the
+last window that chose it. Suffixes are grouped by both; nothing is sorted, and no match is extended from neighbours. Where
+several documents hold a context, all its windows repeat. In a bucket with several contexts, every window of these is hashed
+as a whole, and equal hashes are grouped over all documents, each context counted once for all its copies. Comparing a
+suffix with the next one in sorted order would miss a window whose left part agrees with a suffix further away.
 
 A window is repeated if several documents hold it; all but the one with the smallest id lose it. Words are runs of
 other than ASCII white space. Null ids take no part; rows with equal ids are one document, told apart by text
