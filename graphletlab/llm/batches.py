@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -13,19 +14,27 @@ from graphletlab.session import ship_package
 
 #: Bytes of input that one call of an operator's function works on, and the documents at most.
 SLICE_BYTES, SLICE_ROWS = 4 << 20, 512
+_TRIM = getattr(ctypes.CDLL(None), "malloc_trim", None)
 
 
-def slices(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
+def slices(batch: pa.RecordBatch, most_rows: int = SLICE_ROWS, most_bytes: int = SLICE_BYTES) -> Iterator[pa.RecordBatch]:
     """Cuts a batch into runs of rows of bounded size; one row larger than the bound stands alone."""
     n = batch.num_rows
     if n == 0:
         return
     per_row = max(1, batch.nbytes // n)
-    step = int(max(1, min(SLICE_ROWS, SLICE_BYTES // per_row)))
+    step = int(max(1, min(most_rows, most_bytes // per_row)))
     for at in range(0, n, step):
         yield batch.slice(at, step)
 
 
+def release_memory() -> None:
+    """Gives back to the system what Arrow and the C library hold but don't use, so that a worker's size stays that of one slice."""
+    pa.default_memory_pool().release_unused()
+    if _TRIM is not None:
+        _TRIM(0)
+
+
 def struct_of(fields: dict[str, str]) -> T.StructType:
     return T.StructType([T.StructField(name, T._parse_datatype_string(kind)) for name, kind in fields.items()])
 
@@ -75,6 +84,36 @@ def emit_rows(df: DataFrame, make: Callable[[], Callable], inputs: list[str], fi
     return df.select(*[df[c] for c in used]).mapInArrow(run, struct_of(fields))
 
 
+def whole_runs(batches: Iterator[pa.RecordBatch], keys: int, least_rows: int = 4096) -> Iterator[tuple[pa.RecordBatch, list[int]]]:
+    """Batches of whole runs of rows with equal first `keys` columns (without nulls), and where runs start, with the end. Runs come together, as in sorted rows."""
+    waiting: list[pa.RecordBatch] = []
+
+    def given(parts: list[pa.RecordBatch]) -> tuple[pa.RecordBatch, np.ndarray]:
+        whole = pa.concat_batches(parts)
+        new = np.zeros(whole.num_rows, bool)
+        new[0] = True
+        for k in range(keys):
+            x = whole.column(k).to_numpy(zero_copy_only=False)
+            new[1:] |= x[1:] != x[:-1]
+        return whole, np.flatnonzero(new)
+
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        waiting.append(batch)
+        if sum(b.num_rows for b in waiting) < least_rows:
+            continue
+        whole, starts = given(waiting)
+        if len(starts) > 1:  # the last run may go on
+            yield whole.slice(0, int(starts[-1])), starts.tolist()
+            waiting = [whole.slice(int(starts[-1]))]
+        else:
+            waiting = [whole]
+    if waiting:
+        whole, starts = given(waiting)
+        yield whole, [*starts.tolist(), whole.num_rows]
+
+
 def as_bytes(column: pa.Array) -> list[bytes]:
     """UTF-8 of each text; null as empty."""
     return [x or b"" for x in column.cast(pa.large_binary() if pa.types.is_large_string(column.type) else pa.binary()).to_pylist()]

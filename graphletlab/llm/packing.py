@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from graphletlab.llm import library_tokens
-from graphletlab.llm.batches import append_columns, as_text, slices, struct_of
+from graphletlab.llm.batches import append_columns, release_memory, slices, struct_of
 from graphletlab.session import ship_package
 
 #: Nodes that the search opens at most, fillings that it tries at each, and first lengths tried for fillings of three.
@@ -51,10 +51,12 @@ def tokenize_pieces(df: DataFrame, tokenizer_path: str, end_id: int, capacity: i
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encode, shard, end = library_tokens.encoder(tokenizer_path), TaskContext.get().partitionId(), end_id.to_bytes(4, "little")
         for batch in batches:
-            for part in slices(batch):
+            for part in slices(batch, library_tokens.SLICE_ROWS, library_tokens.SLICE_BYTES):
                 rows, ids = [], []
-                for i, data in zip(part.column(0).to_pylist(), encode(as_text(part.column(1)))):
-                    data += end
+                flat, at = encode(part.column(1))
+                raw, ends = flat.tobytes(), at.tolist()
+                for i, a, b in zip(part.column(0).to_pylist(), ends, ends[1:]):
+                    data = raw[4 * a : 4 * b] + end
                     for k, (start, length) in enumerate(cut(len(data) // 4, capacity)):
                         own = data[4 * start : 4 * (start + length)]
                         rows.append((i, k, start, length, zlib.crc32(own), shard))
@@ -66,6 +68,8 @@ def tokenize_pieces(df: DataFrame, tokenizer_path: str, end_id: int, capacity: i
                     offsets = np.concatenate([[0], np.cumsum([len(x) for x in ids])]).astype(np.int32)
                     arrays.append(pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate(ids))))
                 yield pa.RecordBatch.from_arrays(arrays, names=list(fields))
+                del flat, raw, rows, ids, arrays
+                release_memory()
 
     return df.select(F.col(doc_id).cast("bigint").alias("doc_id"), F.col(text).alias("text")).mapInArrow(run, struct_of(fields))
 

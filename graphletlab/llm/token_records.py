@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from graphletlab.llm import library_tokens
-from graphletlab.llm.batches import as_text, slices, struct_of
+from graphletlab.llm.batches import append_columns, release_memory, slices, struct_of
 from graphletlab.session import ship_package, shuffle_partitions
 
 #: Fixed values of the format.
@@ -82,29 +82,38 @@ def write_records(df: DataFrame, folder: str, tokenizer_path: str, end_id: int,
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encode, width = library_tokens.encoder(tokenizer_path), 2 if max(library_tokens.vocabulary_size(tokenizer_path), end_id + 1) <= 1 << 16 else 4
         context = TaskContext.get()
-        shard, end = context.partitionId(), np.array([end_id], "<u4")
+        shard, end = context.partitionId(), end_id.to_bytes(width, "little")
         store, top = _open(folder)
         place, temporary = f"{top}/shard-{shard:06d}.rec", f"{top}/_attempt-{shard:06d}-{context.taskAttemptId()}"
         out, at, record, start = None, 0, 0, 0
         try:
             for batch in batches:
-                for part in slices(batch):
+                for part in slices(batch, library_tokens.SLICE_ROWS, library_tokens.SLICE_BYTES):
                     if out is None:
                         store.create_dir(top, recursive=True)
                         out = store.open_output_stream(temporary)
-                    rows = []
-                    for i, data in zip(part.column(0).to_pylist(), encode(as_text(part.column(1)))):
-                        ids = np.concatenate([np.frombuffer(data, "<u4"), end])
-                        framed = frame(pack_ids(ids, width))
-                        out.write(framed)
-                        rows.append((shard, record, i, at, len(framed), start, len(ids)))
-                        at, record, start = at + len(framed), record + 1, start + len(ids)
+                    rows, framed = [], []
+                    flat, ends = encode(part.column(1))
+                    raw, ends = flat.astype(f"<u{width}").tobytes(), (width * ends).tolist()
+                    for i, a, b in zip(part.column(0).to_pylist(), ends, ends[1:]):
+                        record_bytes = frame(bytes((width,)) + raw[a:b] + end)
+                        n = (b - a) // width + 1
+                        framed.append(record_bytes)
+                        rows.append((shard, record, i, at, len(record_bytes), start, n))
+                        at, record, start = at + len(record_bytes), record + 1, start + n
+                    for at_once in range(0, len(framed), 256):
+                        out.write(b"".join(framed[at_once : at_once + 256]))
+                    del flat, raw, framed
+                    release_memory()
                     kinds = (pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.int64())
                     yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows), kinds)], names=list(INDEX))
-        finally:
-            if out is not None:
+        except BaseException:
+            if out is not None:  # an attempt that fails or is stopped leaves nothing
                 out.close()
+                store.delete_file(temporary)
+            raise
         if out is not None:
+            out.close()
             store.move(temporary, place)
 
     ordered.mapInArrow(run, struct_of(INDEX)).write.mode("overwrite").parquet(f"{folder}/index")
@@ -173,11 +182,13 @@ def shuffled(index: DataFrame, seed: int, partitions: int | None = None) -> Data
 
 def checksum_rows(records: DataFrame) -> DataFrame:
     """ids_crc32 of each row's ids: unsigned CRC-32 of them as little-endian unsigned 32-bit integers."""
-    from graphletlab.llm.batches import append_columns
 
     def make():
         def work(column: pa.Array) -> list[pa.Array]:
-            return [pa.array([zlib.crc32(np.asarray(x.values.to_numpy(zero_copy_only=False)).astype("<u4").tobytes()) for x in column], pa.int64())]
+            at = column.offsets.to_numpy().astype(np.int64)
+            raw = column.values.to_numpy(zero_copy_only=False)[at[0] : at[-1]].astype("<u4").tobytes()
+            ends = (4 * (at - at[0])).tolist()
+            return [pa.array([zlib.crc32(raw[a:b]) for a, b in zip(ends, ends[1:])], pa.int64())]
 
         return work
 

@@ -5,6 +5,7 @@ import random
 import zlib
 
 import numpy as np
+import pyarrow as pa
 from graphletlab import _tokenizer_assets as P
 import pytest
 import tiktoken
@@ -60,9 +61,17 @@ def test_ids_outside_the_vocabulary_raise(spark):
 @pytest.mark.parametrize("name", ["word_bpe_49k.json", "byte_bpe_50k.json"])
 def test_pieces_give_the_ids_of_whole_texts(name):
     draw, library = random.Random(2), Tokenizer.from_file(P.path(name))
-    texts = [t or "" for t in ODD] + ["".join(draw.choice("abTHe's  't,.;:!?*#$\n\t́éß²9½漢Σİ-_|<> ") for _ in range(draw.choice([1, 5, 30, 300]))) for _ in range(400)]
-    got = library_tokens.encoder(P.path(name))(texts)
-    assert [np.frombuffer(b, "<u4").tolist() for b in got] == [e.ids for e in library.encode_batch(texts, add_special_tokens=False)]
+    encode = library_tokens.encoder(P.path(name))
+    some = lambda signs, n: ["".join(draw.choice(signs) for _ in range(draw.choice([1, 5, 30, 300]))) for _ in range(n)]
+    mixed = some("abTHe's  't,.;:!?*#$\n\t\u0301éß²9½漢Σİ-_|<> \u00a0\x1c\x85\u2003", 400)
+    # words with single spaces and line feeds, as most texts are
+    plain = [(sep if i % 7 == 0 else "") + draw.choice(" \n").join(w for w in some("abTHe't,.;!?#$éß²9½漢ΣİÀ×-_|<", 40) if w) + ("" if i % 5 else "<|endoftext|>") for i, sep in enumerate(" \n" * 40)]
+    texts = [*ODD, *mixed, *plain, None, ""]
+    want = [e.ids for e in library.encode_batch([t or "" for t in texts], add_special_tokens=False)]
+    for kind in (pa.string(), pa.large_string()):
+        for at, size in [(0, len(texts)), (5, 300), (450, 60), *((i, 1) for i in range(0, len(texts), 9)), (0, 0)]:
+            ids, offsets = encode(pa.array(texts, kind).slice(at, size))
+            assert [ids[a:b].tolist() for a, b in zip(offsets, offsets[1:])] == want[at : at + size]
 
 
 def test_frames_detect_damage():
