@@ -19,6 +19,7 @@ import zlib
 from bisect import bisect_right
 from collections import Counter
 from collections.abc import Iterator
+from itertools import accumulate
 
 import numpy as np
 import pyarrow as pa
@@ -30,8 +31,10 @@ from graphletlab.llm import library_tokens
 from graphletlab.llm.batches import append_columns, release_memory, slices, struct_of
 from graphletlab.session import ship_package
 
-#: Nodes that the search opens at most, fillings that it tries at each, and first lengths tried for fillings of three.
-NODES, FILLINGS, TRIPLES = 4_000, 3, 64
+#: Nodes that the search opens at most, and fillings that it tries at each.
+NODES, COMPLETIONS = 4_000, 64
+#: Lengths up to which a node's lower bound is worked out in full; beyond, its volume has to do. This changes time, not plans.
+FEW_LENGTHS = 64
 PIECES = {"doc_id": "bigint", "piece": "int", "start": "bigint", "length": "bigint", "ids_crc32": "bigint", "shard": "int"}
 
 
@@ -114,63 +117,42 @@ def best_fit(counts: dict[int, int], capacity: int) -> list[tuple[tuple[int, ...
     return [(f, n) for c in kinds.values() for f, n in c.items() if n]
 
 
-def fillings(room: int, counts: np.ndarray, sizes: list[int]) -> list[tuple[int, ...]]:
-    """Undominated fillings of a room from the lengths left (sizes: ascending), fullest first, then with the largest length first.
+def fillings(room: int, counts: np.ndarray, sizes: list[int], most: int = COMPLETIONS) -> tuple[list[tuple[int, ...]], bool]:
+    """Undominated fillings of a room from the lengths left (sizes: ascending; counts by length), fullest first, then with the largest
+    length first; and whether these are all. At most `most` of those that nothing more fits into are looked at.
 
-    Of one, two or three lengths and then as many more as fit, largest first. A filling is dominated if a
-    length in it could be swapped for a larger one that also fits.
+    A filling is dominated if a length in it could be swapped for a larger one that also fits.
     """
     fitting = sizes[: bisect_right(sizes, room)]
-    if not fitting:
-        return [()]
-    found: dict[tuple[int, ...], int] = {}
-
-    def close(start: tuple[int, ...]) -> int:
-        """Adds the largest lengths that fit until none does; the room that stays."""
-        left, out, used = room - sum(start), list(start), Counter(start)
-        while left:
-            at = bisect_right(fitting, left) - 1
-            while at >= 0 and used[fitting[at]] >= counts[fitting[at]]:
-                at -= 1
-            if at < 0:
-                break
-            s = fitting[at]
-            take = min(left // s, int(counts[s]) - used[s])
-            out += [s] * take
-            used[s] += take
-            left -= s * take
-        key = tuple(sorted(out, reverse=True))
-        found.setdefault(key, left)
-        return left
-
-    perfect = 0
-    for a in reversed(fitting):
-        perfect += close((a,)) == 0
-        if perfect >= FILLINGS:
-            break
-    if perfect < FILLINGS:
-        for a in fitting[: -TRIPLES - 1 : -1]:
-            for b in fitting[: bisect_right(fitting, room - a)][: -TRIPLES - 1 : -1]:
-                if b <= a and (a != b or counts[a] > 1):
-                    perfect += close((a, b)) == 0
-            if perfect >= FILLINGS:
-                break
+    if fitting and fitting[-1] == room:
+        return [(room,)], True  # it could take the place of any other filling
+    found: list[tuple[int, tuple[int, ...]]] = []
+
+    # depth first over numbers of each length, largest length first; each step: next length's place, room left, what is taken, and what must
+    # end up as more than the room: the smallest length of which one more could have been taken
+    smaller = [0, *accumulate(s * int(counts[s]) for s in fitting)]  # what all lengths before a place add up to
+    stack: list[tuple[int, int, tuple[int, ...], int]] = [(len(fitting) - 1, room, (), room + 1)]
+    while stack and len(found) < most:
+        at, left, taken, more = stack.pop()
+        at = min(at, bisect_right(fitting, left) - 1)
+        if left - smaller[at + 1] >= more:
+            continue
+        if at < 0:
+            found.append((left, taken))
+            continue
+        s = fitting[at]
+        top = min(left // s, int(counts[s]))
+        for n in range(top + 1):  # the largest number is tried first
+            stack.append((at - 1, left - n * s, taken + (s,) * n, more if n == counts[s] else min(more, s)))
 
     def dominated(filling: tuple[int, ...], waste: int) -> bool:
         used = Counter(filling)
-        for x in used:
-            at = bisect_right(fitting, x + waste) - 1
-            while at >= 0 and fitting[at] > x:
-                if counts[fitting[at]] > used[fitting[at]]:
-                    return True
-                at -= 1
-        return False
+        return any(counts[y] > used[y] for x in used for y in fitting[bisect_right(fitting, x) : bisect_right(fitting, x + waste)])
 
-    best = sorted(found.items(), key=lambda f: (f[1], tuple(-x for x in f[0])))
-    return [f for f, waste in best if not dominated(f, waste)][:FILLINGS] or [best[0][0]]
+    return [f for waste, f in sorted(found, key=lambda f: (f[0], tuple(-x for x in f[1]))) if not dominated(f, waste)], not stack
 
 
-def plan(counts: dict[int, int], capacity: int, nodes: int = NODES) -> list[tuple[tuple[int, ...], int]]:
+def plan(counts: dict[int, int], capacity: int, nodes: int = NODES, completions: int = COMPLETIONS) -> list[tuple[tuple[int, ...], int]]:
     """(filling, sequences) of each kind, in as few sequences as the search finds."""
     counts = {s: n for s, n in counts.items() if n}
     full, rest = counts.pop(capacity, 0), counts
@@ -183,33 +165,54 @@ def plan(counts: dict[int, int], capacity: int, nodes: int = NODES) -> list[tupl
     start = np.zeros(capacity + 1, np.int64)
     for s, n in rest.items():
         start[s] = n
-    # a node: lengths left, the plan so far as a linked list, sequences used, waste in them
-    stack = [(start, None, 0, 0)]
-    while stack and nodes and most > bound:
-        left, path, used, waste = stack.pop()
-        nodes -= 1
+
+    def choices(left: np.ndarray, used: int, waste: int, tried: frozenset):
+        """Children of a node, best first: (discrepancies, lengths left, (filling, times), sequences used, waste, fillings of the same largest length that are no choice below)."""
         sizes = np.flatnonzero(left).tolist()
-        if not sizes:
-            if used < most:
-                most, incumbent = used, []
-                while path:
-                    incumbent.append(path[0])
-                    path = path[1]
-            continue
-        if waste > (most - 1) * capacity - volume:
-            continue  # even with no more waste it won't beat the incumbent
         largest = sizes[-1]
         after = left.copy()
         after[largest] -= 1
-        choices = fillings(capacity - largest, after, [s for s in sizes if after[s]])
-        for f in reversed(choices):
+        some, _ = fillings(capacity - largest, after, [s for s in sizes if after[s]], completions)
+        some = [f for f in some if f not in tried]
+        for rank, f in enumerate(some):
             filling = (largest, *f)
             need = Counter(filling)
-            times = min(int(left[s]) // n for s, n in need.items())
-            child = left.copy()
-            for s, n in need.items():
-                child[s] -= n * times
-            stack.append((child, ((filling, times), path), used + times, waste + times * (capacity - sum(filling))))
+            top = min(int(left[s]) // n for s, n in need.items())
+            for times in range(top, 0, -1):
+                child = left.copy()
+                for s, n in need.items():
+                    child[s] -= n * times
+                below = tried | frozenset(some[: rank + 1]) if child[largest] else frozenset()
+                yield int(rank > 0) + int(times < top), child, (filling, times), used + times, waste + times * (capacity - sum(filling)), below
+
+    allowed = 0
+    while nodes > 0 and most > bound:
+        stack, skipped = [(choices(start, 0, 0, frozenset()), None, allowed)], False
+        while stack and nodes > 0 and most > bound:
+            children, path, discrepancies = stack[-1]
+            step = next(children, None)
+            if step is None:
+                stack.pop()
+                continue
+            cost, left, kind, used, waste, tried = step
+            if cost > discrepancies:
+                skipped = True
+                continue
+            nodes -= 1
+            if waste > (most - 1) * capacity - volume:
+                continue  # even with no more waste it won't beat the incumbent
+            here = (kind, path)
+            sizes = np.flatnonzero(left)
+            if not len(sizes):
+                most, incumbent = used, []
+                while here:
+                    incumbent.append(here[0])
+                    here = here[1]
+            elif len(sizes) > FEW_LENGTHS or used + lower_bound({int(s): int(left[s]) for s in sizes}, capacity) < most:
+                stack.append((choices(left, used, waste, tried), here, discrepancies - cost))
+        if not skipped:
+            break  # all plans are seen or excluded
+        allowed += 1
     return done + incumbent
 
 
@@ -226,11 +229,11 @@ def runs_of(kinds: list[tuple[tuple[int, ...], int]]) -> np.ndarray:
     return np.array(sorted(rows), np.int64).reshape(-1, 5)
 
 
-def pack_pieces(pieces: DataFrame, capacity: int, nodes: int = NODES) -> DataFrame:
+def pack_pieces(pieces: DataFrame, capacity: int, nodes: int = NODES, completions: int = COMPLETIONS) -> DataFrame:
     """Adds sequence_id and offset to pieces (with doc_id, piece, length, shard). pieces is read twice: give it from a table."""
     per_shard = pieces.groupBy("shard", "length").agg(F.count("*").alias("n_here"))
     histogram = {r["length"]: r["n"] for r in per_shard.groupBy("length").agg(F.sum("n_here").alias("n")).collect()}  # at most capacity rows
-    runs = runs_of(plan(histogram, capacity, nodes))
+    runs = runs_of(plan(histogram, capacity, nodes, completions))
     before = Window.partitionBy("length").orderBy("shard").rowsBetween(Window.unboundedPreceding, -1)  # a row a shard
     offsets = per_shard.select("shard", "length", F.coalesce(F.sum("n_here").over(before), F.lit(0)).alias("n_before"))
     here = Window.partitionBy("shard", "length").orderBy("doc_id", "piece", *(["start"] if "start" in pieces.columns else []))

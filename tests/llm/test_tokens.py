@@ -3,6 +3,7 @@
 import base64
 import random
 import zlib
+from collections import Counter
 
 import numpy as np
 import pyarrow as pa
@@ -127,9 +128,61 @@ def test_plan_uses_every_piece_and_beats_best_fit():
         assert packing.lower_bound({s: c for s, c in counts.items()}, 100) <= used <= sum(t for _, t in packing.best_fit(counts, 100))
 
 
+def least_sequences(lengths, capacity):
+    """By trying every place for every length."""
+    best = len(lengths)
+
+    def place(i, rooms):
+        nonlocal best
+        if len(rooms) >= best:
+            return
+        if i == len(lengths):
+            best = len(rooms)
+            return
+        for r in set(rooms):
+            if r >= lengths[i]:
+                k = rooms.index(r)
+                place(i + 1, rooms[:k] + (r - lengths[i],) + rooms[k + 1 :])
+        place(i + 1, (*rooms, capacity - lengths[i]))
+
+    lengths = sorted(lengths, reverse=True)
+    place(0, ())
+    return best
+
+
 def test_plan_finds_the_optimum_that_best_fit_misses():
-    counts = {6: 1, 5: 1, 4: 1, 3: 2, 2: 2, 1: 0}  # capacity 10: volume 25
-    assert sum(t for _, t in packing.plan(counts, 10)) == 3
+    draw, missed, tried = random.Random(11), 0, 0
+    while missed < 60:
+        tried += 1
+        capacity = draw.choice([20, 30, 50])
+        lengths = [draw.randint(2, capacity * 2 // 3) for _ in range(draw.randint(6, 11))]
+        counts = dict(Counter(lengths))
+        if tried % 25 and sum(t for _, t in packing.best_fit(counts, capacity)) == packing.lower_bound(counts, capacity):
+            continue
+        want = least_sequences(lengths, capacity)
+        missed += sum(t for _, t in packing.best_fit(counts, capacity)) > want
+        kinds = packing.plan(counts, capacity, nodes=10**6, completions=10**6)
+        assert sum(t for _, t in kinds) == want
+        assert sum(t for _, t in packing.plan(counts, capacity)) == want  # the usual limits are enough here
+        assert Counter(s for f, t in kinds for s in f * t) == counts and all(sum(f) <= capacity for f, _ in kinds)
+    many = {6: 100, 5: 100, 4: 100, 3: 200, 2: 200}  # the same by the hundred: volume 2500
+    assert sum(t for _, t in packing.plan(many, 10)) == 250
+
+
+def test_pieces_equal_whole_texts(spark):
+    texts = [*ODD, " ".join(f"word{i}." for i in range(4000)), "x " * 2047, "same", "same"]
+    library = Tokenizer.from_file(P.path("byte_bpe_50k.json"))
+    docs = rows(spark, texts).unionByName(rows(spark, ["no id", "no id"]).withColumn("doc_id", F.lit(None).cast("bigint"))).unionByName(rows(spark, ["other text"]))
+    got = packing.pack_pieces(write_scratch(packing.tokenize_pieces(docs, P.path("byte_bpe_50k.json"), 0, 2048), "pieces-whole"), 2048).collect()
+    want = []
+    for i, t in [*enumerate(texts), (None, "no id"), (None, "no id"), (0, "other text")]:
+        ids = [*library.encode(t or "", add_special_tokens=False).ids, 0]
+        first = len(ids) if len(ids) <= 2048 else len(ids) % 2048 or 2048
+        cuts = [0, *range(first, len(ids) + 1, 2048)]
+        want += [(str(i), k, a, b - a, zlib.crc32(np.array(ids[a:b], "<u4").tobytes())) for k, (a, b) in enumerate(zip(cuts, cuts[1:]))]
+    assert sorted((str(r["doc_id"]), r["piece"], r["start"], r["length"], r["ids_crc32"]) for r in got) == sorted(want)
+    places = sorted((r["sequence_id"], r["offset"], r["length"]) for r in got)
+    assert all(b[1] == (a[1] + a[2] if a[0] == b[0] else 0) for a, b in zip(places, places[1:]))
 
 
 def test_packed_sequences_have_no_gap(spark):
