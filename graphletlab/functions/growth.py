@@ -5,7 +5,6 @@ from __future__ import annotations
 from functools import lru_cache
 from itertools import combinations, permutations
 
-import numpy as np
 import pandas as pd
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -19,20 +18,17 @@ def growth_probability(start: int, members: list[int], degree: dict[int, int], e
     for a, b in edges:
         near[at[a]] |= 1 << at[b]
         near[at[b]] |= 1 << at[a]
-    cut = np.zeros(1 << k)
-    for s in range(1, 1 << k):
-        cut[s] = sum(degree[members[i]] - (near[i] & s).bit_count() for i in range(k) if s >> i & 1)
-    q = np.zeros(1 << k)
-    first = 1 << at[start]
+    first, q = 1 << at[start], [0.0] * (1 << k)
     q[first] = 1.0
-    for s in range(1, 1 << k):
-        if not s & first or s == first:
+    for s in range(first, 1 << k):  # every set comes after those inside it
+        if not q[s]:
             continue
-        for i in range(k):
-            before = s & ~(1 << i)
-            if s >> i & 1 and before & first and q[before] and cut[before]:
-                q[s] += q[before] * (near[i] & before).bit_count() / cut[before]
-    return float(q[-1])
+        cut = sum(degree[members[i]] - (near[i] & s).bit_count() for i in range(k) if s >> i & 1)
+        if cut:
+            for i in range(k):
+                if not s >> i & 1 and near[i] & s:
+                    q[s | 1 << i] += q[s] * (near[i] & s).bit_count() / cut
+    return q[-1]
 
 
 @F.pandas_udf(T.DoubleType())
