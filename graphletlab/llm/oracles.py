@@ -7,11 +7,11 @@ _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 ORACLES: dict[str, str] = {
     "op4_exact_top_k": """
-with v as (select vec_id, list_transform(embedding, lambda x: floor(256 * x::double)::bigint) as x from embeddings
+with v as (select distinct vec_id, list_transform(embedding, lambda x: floor(256 * x::double)::bigint) as x from embeddings
   where embedding is not null and len(embedding) > 0 and len(list_filter(embedding, lambda x: x is null or not isfinite(x))) = 0),
-s as (select a.vec_id as query_id, b.vec_id, list_sum(list_transform(list_zip(a.x, b.x), lambda p: p[1] * p[2]))::bigint as score
+s as (select a.vec_id as query_id, a.x as query, b.vec_id, list_sum(list_transform(list_zip(a.x, b.x), lambda p: p[1] * p[2]))::bigint as score
   from v a join v b on a.vec_id % 50 = 0 and a.vec_id <> b.vec_id and len(a.x) = len(b.x))
-select query_id, rank::int as rank, vec_id, score from (select *, row_number() over (partition by query_id order by score desc, vec_id) as rank from s) where rank <= 5""",
+select query_id, rank::int as rank, vec_id, score from (select *, row_number() over (partition by query_id, query order by score desc, vec_id) as rank from s) where rank <= 5""",
     "op7_line_dedup": f"""
 with split as (select doc_id, string_split(coalesce(text, ''), chr(10)) as ls from documents),
 lines as (select doc_id, unnest(ls) as line, unnest(range(1, len(ls) + 1)) as pos from split),
@@ -29,10 +29,12 @@ lines as (select doc_id, list_filter(string_split(text, chr(10)), lambda l: rege
 base as (select w.doc_id, source, len(ws)::bigint as n_words, coalesce(list_sum(list_transform(ws, lambda x: length(x))), 0)::bigint as word_chars,
   (length(text) - length(regexp_replace(text, '[#*$%&|<>]', '', 'g')))::bigint as n_symbols, (len(ls) - len(list_distinct(ls)))::bigint as n_dup_lines, coalesce(c.n, 0)::bigint as n_repeat_words
   from w join lines using (doc_id) left join covered c using (doc_id)),
-judged as (select *, n_words < 50 or 100 * n_repeat_words > 50 * n_words as base_failed from base),
-hosts as (select source, count(*) as n, count(*) filter (base_failed) as failed, count(*) filter (base_failed) / count(*)::double as rate from judged group by source),
-m as (select least(greatest(avg(rate), 1e-6), 1 - 1e-6) as mean, coalesce(var_samp(rate), 0) as var, avg(1.0 / n) as inv_n from hosts),
-prior as (select mean, greatest(mean * (1 - mean) / greatest(var - mean * (1 - mean) * inv_n, mean * (1 - mean) * 1e-4) - 1, 1e-3) as strength from m),
-verdict as (select source, (failed + mean * strength) / (n + strength) < 0.8 as host_kept from hosts, prior)
+judged as (select *, n_words < 50 as few, 100 * n_repeat_words > 50 * n_words as repeats, n_words < 50 or 100 * n_repeat_words > 50 * n_words as base_failed from base),
+hosts as (select source, count(*) as n, count(*) filter (few) as few, count(*) filter (repeats) as repeats from judged group by source),
+failures as (select source, n, 'few' as rule, few as failed, few / n::double as rate from hosts union all select source, n, 'repeats', repeats, repeats / n::double from hosts),
+m as (select rule, least(greatest(avg(rate), 1e-6), 1 - 1e-6) as mean, coalesce(var_samp(rate), 0) as var, avg(1.0 / n) as inv_n from failures group by rule),
+prior as (select rule, mean, greatest(mean * (1 - mean) / greatest(var - mean * (1 - mean) * inv_n, mean * (1 - mean) * 1e-4) - 1, 1e-3) as strength from m),
+limits as (select *, least(greatest(0.5, mean + 3 * sqrt(mean * (1 - mean) / (strength + 1))), 0.8) as most from prior),
+verdict as (select source, bool_and((failed + mean * strength) / (n + strength) < most) as host_kept from failures join limits using (rule) group by source)
 select doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, not base_failed and host_kept as kept from judged j join verdict v on j.source is not distinct from v.source""",
 }

@@ -58,7 +58,7 @@ def op7_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op8_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = documents(spark, sf_dir).select("doc_id", "source", "text")
-    judged = write_scratch(quality_rules.document_counts(docs, keep=["doc_id", "source"]).withColumn("base_failed", quality_rules.base_failed()), "rule-counts")
+    judged = write_scratch(quality_rules.with_rules(quality_rules.document_counts(docs, keep=["doc_id", "source"])), "rule-counts")
     joined = quality_rules.join_verdicts(judged, quality_rules.host_verdicts(judged))
     return joined.select("doc_id", *quality_rules.COUNTS, "base_failed", "kept")
 
