@@ -42,7 +42,11 @@ _MULTIPLIER, _FINAL = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B
 
 
 def words_of(text: str) -> list[str]:
-    return _LETTERS.findall(text.lower())
+    """Runs of letters, lower-cased."""
+    words = _LETTERS.findall(text.lower())
+    if "".join(words).isalpha() or not words:
+        return words
+    return [x for w in words for x in "".join([c if c.isalpha() else " " for c in w]).split()]  # number signs aren't letters
 
 
 class Sequence:
