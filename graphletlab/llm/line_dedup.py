@@ -123,7 +123,7 @@ def keep_bitmaps(df: DataFrame, doc_id: str = "doc_id", text: str = "text", leas
     order = ["h1", "h2", "doc_id", "text_hash", "at"]
     streamed = write_scratch(stream_first_occurrences(lines.repartitionByRange(n, *order).sortWithinPartitions(*order)), "line-dedup")
     edges = streamed.where(F.col("kind") == EDGE).groupBy("h1", "h2").agg(F.min("doc_id").alias("first_doc"))  # at most two rows a task
-    waiting = streamed.where(F.col("kind") == WAITING).join(edges, ["h1", "h2"]).where(F.col("doc_id") != F.col("first_doc"))
+    waiting = streamed.where(F.col("kind") == WAITING).join(F.broadcast(edges), ["h1", "h2"]).where(F.col("doc_id") != F.col("first_doc"))
     columns = ["doc_id", "text_hash", "at", "n_lines"]
     dropped = streamed.where(F.col("kind") == DROPPED).select(*columns).unionByName(waiting.select(*columns)).groupBy("doc_id", "text_hash").agg(F.max("n_lines").alias("n_lines"), F.collect_set("at").alias("dropped"))  # no more than a document's lines
 
