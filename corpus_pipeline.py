@@ -31,10 +31,12 @@ def _with_text(docs: DataFrame, text) -> DataFrame:
 
 def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the rules on them or on their host reject go."""
-    counts = quality_rules.document_counts(docs, keep=["source"]).select("source", quality_rules.base_failed().alias("base_failed"))
-    by_host = write_scratch(counts.groupBy("source", "base_failed").agg(F.count("*").alias("n_docs")), "host-counts")
-    judged = quality_rules.document_counts(docs).withColumn("base_failed", quality_rules.base_failed())
-    return quality_rules.join_verdicts(judged, quality_rules.host_verdicts(by_host, weight="n_docs")).where("kept").select(*docs.columns)
+    rules = list(quality_rules.rules())
+    counts = quality_rules.with_rules(quality_rules.document_counts(docs.select("source", "text"), keep=["source"]))
+    by_host = write_scratch(counts.groupBy("source", *rules).agg(F.count("*").alias("n_docs")), "host-counts")
+    rows = docs.select(F.struct(*docs.columns).alias("__row"), "source", "text")  # so that no extra column clashes
+    judged = quality_rules.with_rules(quality_rules.document_counts(rows, keep=["__row", "source"]))
+    return quality_rules.join_verdicts(judged, quality_rules.host_verdicts(by_host, failed=tuple(rules), weight="n_docs")).where("kept").select("__row.*")
 
 
 def line_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
