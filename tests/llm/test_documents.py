@@ -5,12 +5,15 @@ import random
 import re
 from collections import Counter, defaultdict
 
+import duckdb
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 import corpus_pipeline
 from graphletlab.llm import language_id, line_dedup, quality_classifier, quality_rules, shingle_join, suffix_dedup, topk_search
+from graphletlab.llm import queries as op_queries
+from graphletlab.llm.oracles import ORACLES
 from graphletlab.session import write_scratch
 
 SCHEMA = "doc_id bigint, text string, lang string, source string, n_chars bigint"
@@ -88,14 +91,42 @@ def test_quality_counts_against_brute_force(spark):
 def test_hosts_are_shrunk_and_clean_documents_stay(spark):
     good = " ".join(f"word{i}" for i in range(80))
     rows = [(i, good, "en", "fine", 1) for i in range(40)] + [(100 + i, "bad", "en", "rotten", 1) for i in range(60)] + [(199, good, "en", "rotten", 1), (200, "bad", "en", "tiny", 1), (201, good, "en", None, 1)]
-    judged = write_scratch(quality_rules.document_counts(frame(spark, rows)).withColumn("base_failed", quality_rules.base_failed()), "judged-test")
+    judged = write_scratch(quality_rules.with_rules(quality_rules.document_counts(frame(spark, rows))), "judged-test")
     verdicts = {r["host"]: r for r in quality_rules.host_verdicts(judged).collect()}
     assert not verdicts["rotten"]["host_kept"] and verdicts["fine"]["host_kept"] and verdicts[None]["host_kept"]
-    assert verdicts["tiny"]["rate_shrunk"] < 1
+    assert verdicts["tiny"]["rate_few_words"] < 1 and verdicts["tiny"]["failed_repeats"] == 0
     kept = {r["doc_id"] for r in quality_rules.join_verdicts(judged, quality_rules.host_verdicts(judged)).where("kept").collect()}
     assert kept == {*range(40), 201}
 
 
+def test_one_bad_host_among_many_is_rejected_and_only_it(spark, tmp_path):
+    """Beside SQL, whose result has a row that base rules pass and its host's verdict rejects."""
+    good, twice, short = " ".join(f"word{i}" for i in range(60)), "again and again " * 20, "too short"
+    draw = random.Random(3)
+    rows = []
+    for h in range(300):
+        share = 0.9 if h == 7 else draw.choice([0.05, 0.1, 0.15])
+        for j in range(40):
+            rows.append((len(rows), (twice if h == 7 else short) if draw.random() < share else good, "en", f"host{h}", 1))
+    rows += [(None, good, "en", "host7", 1), (len(rows), None, "en", None, 1), (len(rows) + 1, good, "en", "lone", 1)] + [(len(rows) + 2, short, "en", "lonely", 1)] * 2
+    frame(spark, rows).write.parquet(f"{tmp_path}/documents.parquet")
+    got = op_queries.op8_quality_rules(spark, str(tmp_path)).toPandas()
+    con = duckdb.connect()
+    con.execute(f"create view documents as select * from '{tmp_path}/documents.parquet/*.parquet' where doc_id is not null and doc_id < {len(rows) - 2}")
+    want = con.sql(ORACLES["op8_quality_rules"]).df()
+    merged = got[got.doc_id < len(rows) - 2].merge(want, on="doc_id", suffixes=("", "_want"))
+    assert len(merged) == len(want)
+    rejected = got[~got.base_failed & ~got.kept]
+    assert len(rejected) > 1 and all(rows[int(i)][3] == "host7" for i in rejected.doc_id.dropna()) and rejected.doc_id.isna().sum() == 1
+    assert (merged.kept == merged.kept_want).all() and (merged.n_words == merged.n_words_want).all()
+    assert op_queries.op8_quality_rules(spark, _empty(spark, tmp_path)).count() == 0
+
+
+def _empty(spark, tmp_path):
+    frame(spark, []).write.mode("overwrite").parquet(f"{tmp_path}/none/documents.parquet")
+    return f"{tmp_path}/none"
+
+
 def components(rows, n, percent):
     sets = [frozenset(tuple(w[i : i + n]) for i in range(max(1, len(w) - n + 1))) if w else frozenset() for w in (WORD.findall(lowered(t or "")) for _, t, *_ in rows)]
     name = list(range(len(rows)))
@@ -127,6 +158,38 @@ def test_shingle_join_without_stars_finds_links_by_tiles(spark):
     assert got == components(rows, 4, 85)
 
 
+def test_shingle_join_keeps_every_text_of_an_id_and_long_ones(spark):
+    word = lambda k, n: " ".join(f"{k}{j}" for j in range(n))
+    a, b, long = word("a", 60), word("b", 70), word("z", 30_000)
+    rows = [(1, a, "en", "s", 1)] * 2 + [(1, b, "en", "s", 1), (2, f"{a} x", "en", "s", 1), (3, f"{b} y", "en", "s", 1), (7, long, "en", "s", 1), (8, f"{long} x", "en", "s", 1)]
+    for parts in (1, 5):
+        got = sorted((r["doc_id"], r["component_id"]) for r in shingle_join.near_components(frame(spark, rows).repartition(parts), 4, 85).collect())
+        assert got == [(1, 1)] * 3 + [(2, 1), (3, 1), (7, 7), (8, 7)]
+
+
+def test_tiles_find_a_family_whose_members_miss_the_stars(spark):
+    """A chain: each text is like the next one alone, and all share a part."""
+    draw = random.Random(9)
+    shared, words, rows = [f"s{j}" for j in range(40)], [f"w{j}" for j in range(60)], []
+    for i in range(40):
+        rows.append((i, " ".join(shared + words), "en", "s", 1))
+        words[i % 60] = f"n{draw.random()}"
+    want = components(rows, 4, 85)
+    for stars in (1, 2):
+        got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in shingle_join.near_components(frame(spark, rows), 4, 85, stars=stars).collect()}
+        assert got == want
+    assert set(c for _, c in want.values()) == {0}
+    sets = [np.array(sorted(draw.sample(range(60), 40)), np.uint64) for _ in range(30)]
+    linked = {(i, j) for i in range(30) for j in range(i) if 100 * len(np.intersect1d(sets[i], sets[j])) >= 55 * len(np.union1d(sets[i], sets[j]))}
+    tree = shingle_join.forest(np.arange(30), sets, 55)
+    assert {(j, i) for i, j in tree} <= linked and len(tree) < 30
+    name = list(range(30))
+    for i, j in [*tree, *linked]:
+        if (i, j) in tree:
+            name = [name[i] if x == name[j] else x for x in name]
+        assert (j, i) in tree or name[i] == name[j]
+
+
 def test_bitmaps_never_exclude_a_pair():
     draw = np.random.default_rng(1)
     for _ in range(200):
@@ -159,13 +222,27 @@ def spans_by_brute_force(rows, least):
     return out
 
 
-@pytest.mark.parametrize("least,key", [(50, 16), (20, 6)])
-def test_suffix_dedup_against_brute_force(spark, least, key):
+@pytest.mark.parametrize("least,key,bucket_rows", [(50, 16, 20_000), (20, 6, 20_000), (20, 6, 2)])
+def test_suffix_dedup_against_brute_force(spark, least, key, bucket_rows):
     rows = corpus(seed=5)
-    got = {(r["doc_id"], r["is_first"], r["start_word"], r["end_word"]) for r in suffix_dedup.repeated_spans(frame(spark, rows), min_words=least, key_words=key).collect()}
+    draw = random.Random(6)
+    # windows that agree on the left with one suffix and on the right with another, in many ways
+    parts = [" ".join(f"p{k}w{j}" for j in range(12)) for k in range(5)]
+    rows += [(500 + i, " ".join(draw.choice(parts) for _ in range(draw.randint(3, 9))) + f" end{i}", "en", "s", 1) for i in range(40)]
+    got = {(r["doc_id"], r["is_first"], r["start_word"], r["end_word"]) for r in suffix_dedup.repeated_spans(frame(spark, rows), min_words=least, key_words=key, bucket_rows=bucket_rows).collect()}
     assert got == spans_by_brute_force(rows, least) and got
 
 
+def test_suffix_dedup_takes_repeated_rows_and_several_texts_of_an_id(spark):
+    word = lambda k, n: " ".join(f"{k}{j}" for j in range(n))
+    a, b, long = word("a", 60), word("b", 70), word("z", 20_000)
+    rows = [(1, a, "en", "s", 1)] * 2 + [(1, b, "en", "s", 1), (2, f"x {b} y", "en", "s", 1), (3, f"{a} tail", "en", "s", 1), (7, long, "en", "s", 1), (8, f"head {long}", "en", "s", 1), (None, a, "en", "s", 1)]
+    got = sorted((r["doc_id"], r["is_first"], r["start_word"], r["end_word"]) for r in suffix_dedup.repeated_spans(frame(spark, rows)).collect())
+    assert got == [(1, True, 0, 60), (1, True, 0, 70), (2, False, 1, 71), (3, False, 0, 60), (7, True, 0, 20_000), (8, False, 1, 20_001)]
+    cut = suffix_dedup.cut_spans(frame(spark, rows), suffix_dedup.repeated_spans(frame(spark, rows)))
+    assert sorted((str(r["doc_id"]), r["text"].strip()) for r in cut.collect()) == sorted([("1", a), ("1", a), ("1", b), ("2", "x y"), ("3", "tail"), ("7", long), ("8", "head"), ("None", a)])
+
+
 def test_cut_spans(spark):
     assert suffix_dedup.cut_words(b" a b\nc  d e ", [(1, 3)]) == b" a d e " and suffix_dedup.cut_words(b"a b", [(0, 2)]) == b""
     docs = frame(spark, corpus(seed=5))
@@ -268,15 +345,37 @@ def test_topk_against_brute_force(spark):
     rows = [(i, v.tolist()) for i, v in enumerate(x)] + [(200, x[0].tolist()), (201, x[0].tolist())]
     odd = [(300, None), (301, [1.0, None] + [0.0] * 6), (302, [float("nan")] + [0.0] * 7), (303, [1.0, 2.0]), (304, []), (None, x[1].tolist()), (305, [float("inf")] * 8)]
     vectors = topk_search.integer_vectors(spark.createDataFrame([*rows, *odd], "vec_id bigint, embedding array<double>"))
-    got = sorted(map(tuple, topk_search.top_k(vectors.where("vec_id % 50 = 0"), vectors, 5, block=40, query_block=2).collect()))
     ids, m = np.array([r[0] for r in rows]), np.floor(256 * np.array([r[1] for r in rows])).astype(np.int64)
     want = []
     for q in np.flatnonzero(ids % 50 == 0):
         s = m @ m[q]
         order = [i for i in np.lexsort((ids, -s)) if ids[i] != ids[q]][:5]
         want += [(int(ids[q]), r + 1, int(ids[i]), int(s[i])) for r, i in enumerate(order)]
-    assert got == sorted(want)
+    for block, seed, query_bytes in ((40, 30, 200), (1000, 2, 1 << 20), (7, 500, 1 << 20)):
+        got = sorted(map(tuple, topk_search.top_k(vectors.where("vec_id % 50 = 0"), vectors, 5, block, seed, query_bytes).collect()))
+        assert got == sorted(want)
     assert topk_search.top_k(vectors.where("false"), vectors, 5).count() == 0
+    assert topk_search.top_k(vectors, vectors.where("false"), 5).count() == 0
+
+
+def test_bounds_decide_before_the_lists_end():
+    draw = np.random.default_rng(3)
+    x = np.floor(256 * draw.standard_normal((3000, 8))).astype(np.int64)
+    lists = topk_search.SortedLists(np.arange(3000), x)
+    for q in range(20):
+        s = x @ x[q]
+        want = [i for i in np.lexsort((np.arange(3000), -s)) if i != q][:5]
+        cold = lists.top(q, x[q], 5)
+        warm = lists.top(q, x[q], 5, int(s[want[4]]))
+        assert cold[0].tolist() == warm[0].tolist() == want and warm[1].tolist() == s[want].tolist() and warm[2] <= cold[2] < 0.9 * x.size
+
+
+def test_repeated_vectors_count_once_and_texts_of_an_id_are_ranked_apart(spark):
+    rows = [(0, [1.0, 0.0]), (0, [1.0, 0.0]), (0, [0.0, 1.0]), (1, [1.0, 0.5]), (1, [1.0, 0.5]), (2, [0.5, 2.0])]
+    vectors = topk_search.integer_vectors(spark.createDataFrame([(i, v, "clash", 1) for i, v in rows], "vec_id bigint, embedding array<double>, x string, dim int"))
+    got = sorted(tuple(r) for r in topk_search.top_k(vectors.where("vec_id = 0"), vectors, 5).collect())
+    one = 256 * 256
+    assert got == sorted([(0, 1, 1, one), (0, 2, 2, one // 2), (0, 1, 2, 2 * one), (0, 2, 1, one // 2)])
 
 
 def test_few_candidates_give_few_rows(spark):
