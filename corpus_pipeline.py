@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from graphletlab.llm import line_dedup, packing, quality_rules, shingle_join, suffix_dedup
-from graphletlab.session import write_scratch
+from graphletlab.session import write_and_clear, write_scratch
 
 #: Words of a shingle and the similarity in percent from which documents are near duplicates; tokens of a sequence.
 SHINGLE_WORDS, SIMILAR_PERCENT, SEQUENCE_TOKENS = 5, 80, 2048
@@ -79,5 +79,5 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All stages over documents."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     for name, stage in STAGES[:-1]:
-        docs = write_scratch(stage(spark, docs, sf_dir), name)
+        docs = write_and_clear(lambda stage=stage, docs=docs: stage(spark, docs, sf_dir), name)
     return STAGES[-1][1](spark, docs, sf_dir)

@@ -4,12 +4,15 @@ from __future__ import annotations
 
 import hashlib
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import types as T
+from pyspark.sql.functions import udtf
 
 from graphletlab.functions.growth import adjacency_mask, growth_probability, type_name
 from graphletlab.operators import buckets, sampling
 from graphletlab.operators.graph import Graph, canonicalize
+from graphletlab.operators.orders import TASK_EDGES, TooLarge
 from graphletlab.plans.ledger import Ledger
 from graphletlab.session import ship_package
 
@@ -49,9 +52,64 @@ class GraphletSampler:
         return self.prepared
 
 
+class _EdgeRows:
+    """Gathers the rows (src, dst) of a table argument; for graphs that fit a task."""
+
+    def __init__(self):
+        self.edges: set[tuple[int, int]] = set()
+        self.rest: tuple = ()
+
+    def gather(self, row, *rest) -> None:
+        a, b = row["src"], row["dst"]
+        self.rest = rest
+        if a is not None and b is not None and a != b:
+            self.edges.add((min(a, b), max(a, b)))
+            if len(self.edges) > TASK_EDGES:
+                raise TooLarge(f"more than {TASK_EDGES} edges for one task")
+
+    def arrays(self):
+        e = np.array(sorted(self.edges), np.int64).reshape(-1, 2)
+        return e[:, 0], e[:, 1]
+
+
+class EnumerateGraphlets(_EdgeRows):
+    """enumerate_graphlets(table(select src, dst ...) with single partition, k): s, the members of every connected set of k vertices."""
+
+    def eval(self, row, k: int):
+        self.gather(row, k)
+
+    def terminate(self):
+        if not self.edges:
+            return
+        near: dict[int, set[int]] = {}
+        for a, b in self.edges:
+            near.setdefault(a, set()).add(b)
+            near.setdefault(b, set()).add(a)
+        sets = {frozenset((v,)) for v in near}
+        for _ in range(self.rest[0] - 1):
+            sets = {s | {w} for s in sets for z in s for w in near[z] if w not in s}
+        for s in sets:
+            yield (sorted(s),)
+
+
+class SampleGraphlets(_EdgeRows):
+    """sample_graphlets(table(select src, dst ...) with single partition, k, eps, accepted, seed): trial, s of so many accepted trials."""
+
+    def eval(self, row, k: int, eps: float, accepted: int, seed: int):
+        self.gather(row, k, float(eps), accepted, seed)
+
+    def terminate(self):
+        if self.edges:
+            k, eps, accepted, seed = self.rest
+            yield from sampling.local_sample(*self.arrays(), k, accepted, seed, eps=eps)
+
+
 def register_sql(spark: SparkSession) -> None:
-    """SQL functions h48(text), graphlet_type(members, edges), growth_prob(start, members, degrees, edges)."""
+    """SQL functions h48(text), graphlet_type(members, edges), growth_prob(start, members, degrees, edges), and table functions
+    enumerate_graphlets(table, k), sample_graphlets(table, k, eps, accepted, seed) for graphs that fit a task."""
     ship_package(spark)
+    spark.udtf.register("enumerate_graphlets", udtf(EnumerateGraphlets, returnType="s array<bigint>"))
+    spark.udtf.register("sample_graphlets", udtf(SampleGraphlets, returnType="trial bigint, s array<bigint>"))
     spark.udf.register("h48", lambda s: None if s is None else int(hashlib.md5(s.encode()).hexdigest()[:12], 16), T.LongType())
 
     def graphlet_type(s, e):

@@ -57,32 +57,43 @@ def type_of(s: str, e: str, k: int | None = None):
     return F.when(F.size(s) <= 4, signature_type(signature)).otherwise(graphlet_type_udf(s, e))
 
 
+def _big(column: str):
+    """A count as a decimal, so that products of three stay whole."""
+    return F.col(column).cast("decimal(12,0)")
+
+
+def _total(terms, parts: int, name: str):
+    """The sum of whole terms, divided by a number that divides it; up to 38 digits."""
+    total = F.coalesce(F.sum(terms.cast("decimal(38,0)")), F.lit(0)).cast("decimal(38,0)")
+    return (total / F.lit(parts)).cast("decimal(38,0)").alias(name)
+
+
 def exact_counts(g: Graph, k: int) -> DataFrame:
-    """type, n_graphlets for k of 3 and 4, without enumerating sets of four but cliques."""
+    """type, n_graphlets (bigint; beyond that an error, not a wrong number) for k of 3 and 4, without enumerating sets of four but cliques."""
     g = Graph(write_scratch(g.edges, "edges"))
     tri = write_scratch(triangles(g), "triangles")
     d = g.vertices.select("v", "deg")
-    two = d.agg(F.coalesce(F.sum(F.col("deg") * (F.col("deg") - 1) / 2), F.lit(0.0)).cast("bigint").alias("pairs"), F.coalesce(F.sum(F.col("deg") * (F.col("deg") - 1) * (F.col("deg") - 2) / 6), F.lit(0.0)).cast("bigint").alias("claws"))
+    two = d.agg(_total(_big("deg") * (_big("deg") - 1), 2, "pairs"), _total(_big("deg") * (_big("deg") - 1) * (_big("deg") - 2), 6, "claws"))
     if k == 3:
         both = two.crossJoin(tri.agg(F.count("*").alias("t")))
-        return both.select(F.explode(F.array(F.struct(F.lit("triangle").alias("type"), F.col("t").alias("n_graphlets")), F.struct(F.lit("wedge").alias("type"), (F.col("pairs") - 3 * F.col("t")).alias("n_graphlets")))).alias("x")).select("x.type", "x.n_graphlets")
+        return both.select(F.explode(F.array(F.struct(F.lit("triangle").alias("type"), F.col("t").alias("n_graphlets")), F.struct(F.lit("wedge").alias("type"), (F.col("pairs") - 3 * F.col("t")).cast("bigint").alias("n_graphlets")))).alias("x")).select("x.type", "x.n_graphlets")
     if k != 4:
         raise ValueError("closed forms cover three and four vertices")
     of_edge = tri.select(F.explode(F.array(F.struct(F.col("a").alias("src"), F.col("b").alias("dst")), F.struct(F.col("a").alias("src"), F.col("c").alias("dst")), F.struct(F.col("b").alias("src"), F.col("c").alias("dst")))).alias("x")).groupBy("x.src", "x.dst").agg(F.count("*").alias("t"))
-    diamonds = of_edge.agg(F.coalesce(F.sum(F.col("t") * (F.col("t") - 1) / 2), F.lit(0.0)).cast("bigint").alias("dd"))
+    diamonds = of_edge.agg(_total(_big("t") * (_big("t") - 1), 2, "dd"))
     of_vertex = tri.select(F.explode(F.array("a", "b", "c")).alias("v")).groupBy("v").agg(F.count("*").alias("t"))
-    paws = of_vertex.join(d, "v").agg(F.coalesce(F.sum(F.col("t") * (F.col("deg") - 2)), F.lit(0)).cast("bigint").alias("ww"))
+    paws = of_vertex.join(d, "v").agg(_total(_big("t") * (_big("deg") - 2), 1, "ww"))
     ends = g.edges.join(d.select(F.col("v").alias("src"), F.col("deg").alias("x")), "src").join(d.select(F.col("v").alias("dst"), F.col("deg").alias("y")), "dst")
-    paths = ends.agg(F.coalesce(F.sum((F.col("x") - 1) * (F.col("y") - 1)), F.lit(0)).cast("bigint").alias("pp"))
-    common = wedges(g).groupBy("a", "b").agg(F.count("*").alias("c")).agg(F.coalesce(F.sum(F.col("c") * (F.col("c") - 1) / 2), F.lit(0.0)).cast("bigint").alias("c2"))
+    paths = ends.agg(_total((_big("x") - 1) * (_big("y") - 1), 1, "pp"))
+    common = wedges(g).groupBy("a", "b").agg(F.count("*").alias("c")).agg(_total(_big("c") * (_big("c") - 1), 4, "c2"))
     # four vertices all joined: two triangles on a, b whose tips are joined
     tips = tri.select("a", "b", F.col("c").alias("src")).join(tri.select("a", "b", F.col("c").alias("dst")), ["a", "b"]).where("src < dst").join(g.edges, ["src", "dst"])
     cliques = tips.agg(F.count("*").alias("kk"))
     row = two.crossJoin(tri.agg(F.count("*").alias("tt"))).crossJoin(diamonds).crossJoin(paws).crossJoin(paths).crossJoin(common).crossJoin(cliques)  # single rows
-    row = row.withColumn("clique", F.col("kk")).withColumn("diamond", F.col("dd") - 6 * F.col("kk")).withColumn("cycle", (F.col("c2") / 2).cast("bigint") - F.col("diamond") - 3 * F.col("kk"))
+    row = row.withColumn("clique", F.col("kk")).withColumn("diamond", F.col("dd") - 6 * F.col("kk")).withColumn("cycle", F.col("c2") - F.col("diamond") - 3 * F.col("kk"))
     row = row.withColumn("paw", F.col("ww") - 4 * F.col("diamond") - 12 * F.col("kk")).withColumn("claw", F.col("claws") - F.col("paw") - 2 * F.col("diamond") - 4 * F.col("kk"))
     row = row.withColumn("path", F.col("pp") - 3 * F.col("tt") - 2 * F.col("paw") - 4 * F.col("cycle") - 6 * F.col("diamond") - 12 * F.col("kk"))
-    return row.select(F.explode(F.array(*[F.struct(F.lit(t).alias("type"), F.col(t).alias("n_graphlets")) for t in TYPES4])).alias("x")).select("x.type", "x.n_graphlets")
+    return row.select(F.explode(F.array(*[F.struct(F.lit(t).alias("type"), F.col(t).cast("bigint").alias("n_graphlets")) for t in TYPES4])).alias("x")).select("x.type", "x.n_graphlets")
 
 
 def n_graphlets(g: Graph, k: int) -> int:

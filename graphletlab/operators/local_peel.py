@@ -57,8 +57,10 @@ def group_of(v: int, seed: int, rnd: int, call: int, groups: int) -> int:
     return int(hashlib.md5(f"{seed}:group:{rnd}:{call}:{v}".encode()).hexdigest()[:12], 16) % groups
 
 
-def shave_level(adj: Adjacency, deg: np.ndarray, level: np.ndarray, delta: int, seed: int, rnd: int, params: dict) -> tuple[list[tuple[int, int, int, int]], int]:
-    """Empties a level: rows (vertex index, call, batch, degree when taken) and the number of calls. deg and adj change with it."""
+def shave_level(adj: Adjacency, deg: np.ndarray, level: np.ndarray, delta: int, seed: int, rnd: int, params: dict, early_drop: bool = False) -> tuple[list[tuple[int, int, int, int]], int]:
+    """Empties a level: rows (vertex index, call, batch, degree when taken) and the number of calls. deg and adj change with it.
+
+    early_drop: a call first drops the vertices that earlier batches have brought below the level."""
     need, most = delta / (1 + params["alpha"]) - 1e-9, delta / (1 + params["beta"]) + 1e-9
     inside = set(level.tolist())
     out, call = [], 0
@@ -79,6 +81,8 @@ def shave_level(adj: Adjacency, deg: np.ndarray, level: np.ndarray, delta: int,
                     if j not in gone:
                         deg[j] -= 1
             inside.difference_update(quiet.get(b, []))
+        if early_drop:
+            inside = {i for i in inside if deg[i] >= need}
         call += 1
     return out, call
 

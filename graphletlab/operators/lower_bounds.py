@@ -5,7 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from graphletlab.operators.graph import Graph
+from graphletlab.functions.draws import h48
+from graphletlab.operators.graph import Graph, to_arcs
 from graphletlab.plans.ledger import message_bits
 
 
@@ -15,6 +16,12 @@ def approx_max_degree(g: Graph, alpha: float = 1.0) -> DataFrame:
     return g.vertices.crossJoin(top).where(F.col("deg") >= alpha * F.col("top")).agg(F.min(F.struct("v", "deg")).alias("x")).select("x.v", "x.deg")  # with one row
 
 
+def sketched_max_degree(g: Graph, share: float, seed: int) -> DataFrame:
+    """v, sampled: the vertex with most edges in a sample of them, which is nearly of the largest degree; the state is the sample's."""
+    kept = g.edges.where(h48(seed, "sketch", F.col("src"), F.col("dst")) < int(share * (1 << 48)))
+    return to_arcs(kept).groupBy(F.col("src").alias("v")).agg(F.count("*").alias("sampled")).orderBy(F.desc("sampled"), "v").limit(1)
+
+
 def disjointness_instance(rows: DataFrame, player: str, item: str) -> DataFrame:
     """player, item: each player's set."""
     return rows.select(F.col(player).alias("player"), F.col(item).alias("item")).distinct()

@@ -17,8 +17,8 @@ from graphletlab.operators.graph import Graph, forward_degrees, global_rank, ind
 from graphletlab.plans.ledger import Ledger, peel_params
 from graphletlab.session import ship_package, write_scratch
 
-#: Edges that one task may hold.
-TASK_EDGES = 20_000_000
+#: Edges, and vertices, that one task may hold.
+TASK_EDGES, TASK_VERTICES = 20_000_000, 20_000_000
 LOG = "v bigint, round int, shave int, batch int, delta bigint, place bigint"
 
 
@@ -97,8 +97,11 @@ def low_conflict(level_edges: DataFrame, dealt: DataFrame, most: float) -> DataF
     return dealt.join(conflicts, "v", "left").where(F.coalesce("conflicts", F.lit(0)) <= most).drop("conflicts")
 
 
-def _shave_distributed(level: DataFrame, level_edges: DataFrame, delta: int, seed: int, rnd: int, q: dict, ledger: Ledger) -> DataFrame:
-    """Empties a level (v, deg) batch by batch over its own edges, which alone change the degrees of its vertices."""
+def _shave_distributed(level: DataFrame, level_edges: DataFrame, delta: int, seed: int, rnd: int, q: dict, ledger: Ledger, early_drop: bool = False) -> DataFrame:
+    """Empties a level (v, deg) batch by batch over its own edges, which alone change the degrees of its vertices.
+
+    early_drop: a call first drops the vertices that earlier batches have brought below the level; they come back in a later round.
+    """
     need, most, logs, call = delta / (1 + q["alpha"]) - 1e-9, delta / (1 + q["beta"]) + 1e-9, [], 0
     while level.limit(1).count():
         own = induced(level_edges, level)
@@ -110,7 +113,8 @@ def _shave_distributed(level: DataFrame, level_edges: DataFrame, delta: int, see
             lost = to_arcs(own).join(taken.select(F.col("v").alias("dst")), "dst", "left_semi").groupBy(F.col("src").alias("v")).agg(F.count("*").alias("lost"))
             state = state.join(taken.select("v"), "v", "left_anti").join(lost, "v", "left").select("v", (F.col("deg") - F.coalesce("lost", F.lit(0))).alias("deg"))
             state = write_scratch(state, "level")
-        level = write_scratch(state.join(quiet.select("v"), "v", "left_anti"), "level")
+        left = state.join(quiet.select("v"), "v", "left_anti")
+        level = write_scratch(left.where(F.col("deg") >= need) if early_drop else left, "level")
         ledger.logical_passes += 1 + q["groups"]
         ledger.partial_scans += 1 + q["groups"]
         ledger.shaves += 1
@@ -121,7 +125,37 @@ def _shave_distributed(level: DataFrame, level_edges: DataFrame, delta: int, see
     return write_scratch(out, "order-log")
 
 
-def batched_order(g: Graph, eps: float, seed: int = 1, edge_budget: int = TASK_EDGES, finish_in_memory: bool = True) -> tuple[DataFrame, Ledger]:
+def _level_round(g: Graph, alive: DataFrame, deg: DataFrame, delta: int, seed: int, rnd: int, q: dict, edge_budget: int, ledger: Ledger, early_drop: bool = False) -> DataFrame:
+    """One round of the batched order: the log of what is taken from the level of largest degrees (deg: v, deg, from a table)."""
+    level = write_scratch(deg.where(F.col("deg") >= delta / (1 + q["alpha"]) - 1e-9), "level")
+    level_edges = write_scratch(induced(alive, level), "level-edges")
+    ledger.full_scans += 1
+    m_level, n_level = level_edges.count(), level.count()
+    ledger.hold(g.n, edges=min(m_level, edge_budget))
+    if m_level > edge_budget or n_level > TASK_VERTICES:
+        return _shave_distributed(level, level_edges, delta, seed, rnd, q, ledger, early_drop)
+
+    def work(src, dst, v, x):
+        adj = local_peel.Adjacency(src, dst, v)
+        d = np.zeros(adj.n, np.int64)
+        d[np.searchsorted(adj.ids, v)] = x
+        taken, calls = local_peel.shave_level(adj, d, np.arange(adj.n), delta, seed, rnd, q, early_drop)
+        return _log([(int(adj.ids[i]), rnd, c, b, delta, 0) for i, c, b, _ in taken] + [(-1, rnd, calls, 0, 0, 0)])
+
+    own = write_scratch(_in_one_task(level_edges, level.select("v", F.col("deg").alias("x")), work, LOG), "order-log")
+    calls = own.where("v = -1").first()["shave"]
+    ledger.shaves += calls
+    ledger.logical_passes += calls * (1 + q["groups"])
+    ledger.partial_scans += 1
+    return own.where("v >= 0")
+
+
+def _without_edges(deg: DataFrame, rnd: int) -> DataFrame:
+    """The log of vertices that no edge is left at: any order of them serves, so no task gathers them."""
+    return deg.where("deg = 0").select("v", F.lit(rnd).alias("round"), F.lit(0).alias("shave"), F.lit(0).alias("batch"), F.lit(0).cast("bigint").alias("delta"), F.lit(0).cast("bigint").alias("place"))
+
+
+def batched_order(g: Graph, eps: float, seed: int = 1, edge_budget: int = TASK_EDGES, finish_in_memory: bool = True, early_drop: bool = False) -> tuple[DataFrame, Ledger]:
     """Rounds that take all vertices near the largest degree, in random batches with few edges inside.
 
     A level's own edges go to one task if they fit the budget, else batches are steps over tables. finish_in_memory: once all
@@ -133,12 +167,17 @@ def batched_order(g: Graph, eps: float, seed: int = 1, edge_budget: int = TASK_E
     while True:
         arcs = to_arcs(alive)
         deg = write_scratch(rest.join(arcs.groupBy(F.col("src").alias("v")).agg(F.count("*").alias("deg")), "v", "left").select("v", F.coalesce("deg", F.lit(0)).alias("deg")), "degrees")
-        top = deg.agg(F.max("deg").alias("delta"), F.sum("deg").alias("arcs"), F.count("*").alias("n")).first()
+        top = deg.agg(F.max("deg").alias("delta"), F.sum("deg").alias("arcs"), F.count("*").alias("n"), F.count_if(F.col("deg") > 0).alias("tied")).first()
         if not top["n"]:
             break
         m_left = top["arcs"] // 2
         ledger.full_scans += 1
-        if m_left <= edge_budget and (finish_in_memory or m_left == 0):
+        if not top["tied"]:
+            ledger.logical_passes += 1
+            ledger.rounds += 1
+            logs.append(_without_edges(deg, rnd))
+            break
+        if m_left <= edge_budget and top["n"] <= TASK_VERTICES and finish_in_memory:
 
             def work(src, dst, alone, _, first=rnd):
                 rows, rounds, calls, passes = local_peel.batched(local_peel.Adjacency(src, dst, alone), seed, q, first)
@@ -151,30 +190,8 @@ def batched_order(g: Graph, eps: float, seed: int = 1, edge_budget: int = TASK_E
             ledger.hold(g.n, edges=min(m_left, edge_budget))
             logs.append(tail.where("v >= 0"))
             break
-        delta = top["delta"]
         ledger.logical_passes += 1
-        level = write_scratch(deg.where(F.col("deg") >= delta / (1 + q["alpha"]) - 1e-9), "level")
-        level_edges = write_scratch(induced(alive, level), "level-edges")
-        ledger.full_scans += 1
-        m_level = level_edges.count()
-        ledger.hold(g.n, edges=min(m_level, edge_budget))
-        if m_level <= edge_budget:
-
-            def work(src, dst, v, x, delta=delta, rnd=rnd):
-                adj = local_peel.Adjacency(src, dst, v)
-                d = np.zeros(adj.n, np.int64)
-                d[np.searchsorted(adj.ids, v)] = x
-                taken, calls = local_peel.shave_level(adj, d, np.arange(adj.n), delta, seed, rnd, q)
-                return _log([(int(adj.ids[i]), rnd, c, b, delta, 0) for i, c, b, _ in taken] + [(-1, rnd, calls, 0, 0, 0)])
-
-            own = write_scratch(_in_one_task(level_edges, level.select("v", F.col("deg").alias("x")), work, LOG), "order-log")
-            calls = own.where("v = -1").first()["shave"]
-            own = own.where("v >= 0")
-            ledger.shaves += calls
-            ledger.logical_passes += calls * (1 + q["groups"])
-            ledger.partial_scans += 1
-        else:
-            own = _shave_distributed(level, level_edges, delta, seed, rnd, q, ledger)
+        own = _level_round(g, alive, deg, top["delta"], seed, rnd, q, edge_budget, ledger, early_drop)
         logs.append(own)
         rest = write_scratch(deg.select("v").join(own.select("v"), "v", "left_anti"), "rest")
         alive = write_scratch(remove(alive, own.select("v")), "alive")
@@ -186,29 +203,37 @@ def batched_order(g: Graph, eps: float, seed: int = 1, edge_budget: int = TASK_E
     return _ranked(log), ledger.close()
 
 
-def budgeted_order(g: Graph, eps: float, edge_budget: int | None = None) -> tuple[DataFrame, Ledger]:
+def budgeted_order(g: Graph, eps: float, edge_budget: int | None = None, hybrid: float = 0.0, seed: int = 1) -> tuple[DataFrame, Ledger]:
     """Rounds that load as many vertices of largest degree as have edges among them within the budget (n/2 if None), and
     take from these exactly while their degree stays within 1 + eps of the largest one outside.
 
     Three scans a round: degrees, how many edges each prefix of the sorted vertices has inside, the edges of the chosen prefix.
+    A task holds no more than TASK_EDGES edges and TASK_VERTICES vertices, whatever the budget; vertices without an edge left go without a task.
+    hybrid: a round that takes less than this share of the level of largest degrees takes the level by batches instead, as the batched order does.
     """
-    budget, ledger = edge_budget if edge_budget is not None else max(1, g.n // 2), Ledger("budgeted order")
+    budget, ledger = min(edge_budget if edge_budget is not None else max(1, g.n // 2), TASK_EDGES), Ledger("budgeted order")
     logs, alive, rnd, rest = [], g.edges, 0, g.vertices.select("v")
     while True:
         deg = write_scratch(rest.join(to_arcs(alive).groupBy(F.col("src").alias("v")).agg(F.count("*").alias("deg")), "v", "left").select("v", F.coalesce("deg", F.lit(0)).alias("deg")), "degrees")
-        top = deg.agg(F.sum("deg").alias("arcs"), F.count("*").alias("n")).first()
+        top = deg.agg(F.max("deg").alias("delta"), F.sum("deg").alias("arcs"), F.count("*").alias("n"), F.count_if(F.col("deg") > 0).alias("tied")).first()
         if not top["n"]:
             break
         ledger.logical_passes += 1
         ledger.full_scans += 1
         m_left = top["arcs"] // 2
-        if m_left <= budget:
-            chosen, outside, loaded = deg.withColumn("own", F.col("deg")), 0, alive
+        if not top["tied"]:
+            logs.append(_without_edges(deg, rnd))
+            ledger.rounds += 1
+            break
+        if m_left <= budget and top["tied"] <= TASK_VERTICES:
+            chosen, outside, loaded = deg.where("deg > 0"), 0, alive
+            ledger.logical_passes += 1
+            ledger.full_scans += 1
         else:
             placed = write_scratch(global_rank(deg, [F.desc("deg"), F.col("v")], "at"), "placed")
             p = placed.select("v", "at")
             later = alive.join(p.select(F.col("v").alias("src"), F.col("at").alias("x")), "src").join(p.select(F.col("v").alias("dst"), F.col("at").alias("y")), "dst").groupBy(F.greatest("x", "y").alias("at")).agg(F.count("*").alias("closed"))
-            cut = _largest_prefix(write_scratch(later, "closed"), budget)
+            cut = min(_largest_prefix(write_scratch(later, "closed"), budget), TASK_VERTICES)
             chosen = write_scratch(placed.where(F.col("at") < cut).select("v", "deg"), "chosen")
             outside = placed.where(F.col("at") >= cut).agg(F.max("deg")).first()[0] or 0
             loaded = write_scratch(induced(alive, chosen), "loaded")
@@ -225,7 +250,14 @@ def budgeted_order(g: Graph, eps: float, edge_budget: int | None = None) -> tupl
             return _log([(v, rnd, 0, 0, max(d, outside), i) for i, (v, d) in enumerate(taken)])
 
         own = write_scratch(_in_one_task(loaded, chosen.select("v", F.col("deg").alias("x")), work, LOG), "order-log")
+        q = peel_params(eps)
+        if hybrid and m_left > budget and own.count() < hybrid * deg.where(F.col("deg") >= top["delta"] / (1 + q["alpha"]) - 1e-9).count():
+            own = _level_round(g, alive, deg, top["delta"], seed, rnd, q, budget, ledger)
         logs.append(own)
+        if not outside and m_left <= budget and top["tied"] <= TASK_VERTICES:  # the last round
+            logs.append(_without_edges(deg, rnd))
+            ledger.rounds += 1
+            break
         rest = write_scratch(deg.select("v").join(own.select("v"), "v", "left_anti"), "rest")
         alive = write_scratch(remove(alive, own.select("v")), "alive")
         ledger.rounds += 1

@@ -7,7 +7,7 @@ scan, and neither partitions nor reruns change a result. A rejected trial is a r
 
 from __future__ import annotations
 
-import math
+import random
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
@@ -27,26 +27,35 @@ SCHEDULES = ("one_pass", "two_pass", "indexed", "naive")
 BLOCKS = 1024
 
 
+def passes_of(schedule: str, k: int) -> int:
+    """Passes of a batch of trials."""
+    return k if schedule in ("one_pass", "naive") else 2 * k - 1
+
+
 def draw_starts(pre: Prepared, trials: int, seed: int, first_trial: int = 0) -> DataFrame:
-    """trial, v, vrank, d: starts by weight. Draws find their block of ranks by the blocks' sums, then their bucket inside it."""
+    """trial, v, vrank, d: starts by weight. A draw finds its bucket among those that share its part of the total weight."""
     spark = pre.arcs.sparkSession
     full = pre.buckets.where("b > 0")
     top = full.agg(F.max("rank")).first()[0]
     draws = spark.range(first_trial, first_trial + trials).withColumnRenamed("id", "trial")
     if top is None:
         return draws.where("false").select("trial", F.lit(0).cast("bigint").alias("v"), F.lit(0).cast("bigint").alias("vrank"), F.lit(0).cast("bigint").alias("d"))
+    # sums before each bucket, by blocks of ranks and then inside each
     size = top // BLOCKS + 1
     blocked = full.withColumn("block", (F.col("rank") / F.lit(size)).cast("bigint"))
     sums = blocked.groupBy("block").agg(F.sum("b").cast("decimal(38,0)").alias("b"))
     base = sums.select("block", F.coalesce(F.sum("b").over(Window.orderBy("block").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).cast("decimal(38,0)").alias("low"))  # BLOCKS rows
-    bounds = F.broadcast(base.agg(F.array_sort(F.collect_list(F.struct("low", "block"))).alias("bounds")))
-    drawn = draws.withColumn("x", below(F.lit(str(pre.z)).cast("decimal(38,0)"), seed, "start", F.col("trial"))).crossJoin(bounds)  # with one row
-    drawn = drawn.withColumn("own", F.element_at(F.filter("bounds", lambda e: e["low"] <= F.col("x")), -1)).select("trial", F.col("own.block").alias("block"), "x")
     inside = Window.partitionBy("block").orderBy("rank").rowsBetween(Window.unboundedPreceding, -1)
-    places = blocked.join(F.broadcast(base), "block").withColumn("x", (F.col("low") + F.coalesce(F.sum("b").over(inside), F.lit(0))).cast("decimal(38,0)"))
-    marks = places.select("block", "x", F.lit(0).alias("kind"), F.struct("v", "rank", "d").alias("bucket"), F.lit(None).cast("bigint").alias("trial"))
-    asks = drawn.select("block", "x", F.lit(1).alias("kind"), F.lit(None).cast("struct<v:bigint,rank:bigint,d:bigint>").alias("bucket"), "trial")
-    found = marks.unionByName(asks).withColumn("hit", F.last("bucket", ignorenulls=True).over(Window.partitionBy("block").orderBy("x", "kind").rowsBetween(Window.unboundedPreceding, Window.currentRow))).where("kind = 1")
+    x = (F.col("low") + F.coalesce(F.sum("b").over(inside), F.lit(0))).cast("decimal(38,0)")
+    places = blocked.join(F.broadcast(base), "block").select("v", "rank", "d", "b", x.alias("x"))
+    # draws meet buckets in shares of the total weight, which get as many draws each; a bucket stands in every share that it reaches into
+    width = -(-pre.z // BLOCKS)
+    share = lambda c: F.expr(f"cast({c} div cast('{width}' as decimal(38,0)) as bigint)")
+    spans = places.withColumn("share", F.explode(F.sequence(share("x"), share("(x + b - 1)"))))
+    marks = spans.select("share", "x", F.lit(0).alias("kind"), F.struct("v", "rank", "d").alias("bucket"), F.lit(None).cast("bigint").alias("trial"))
+    drawn = draws.withColumn("x", below(F.lit(str(pre.z)).cast("decimal(38,0)"), seed, "start", F.col("trial")).cast("decimal(38,0)"))
+    asks = drawn.select(share("x").alias("share"), "x", F.lit(1).alias("kind"), F.lit(None).cast("struct<v:bigint,rank:bigint,d:bigint>").alias("bucket"), "trial")
+    found = marks.unionByName(asks).withColumn("hit", F.last("bucket", ignorenulls=True).over(Window.partitionBy("share").orderBy("x", "kind").rowsBetween(Window.unboundedPreceding, Window.currentRow))).where("kind = 1")
     return found.select("trial", F.col("hit.v").alias("v"), F.col("hit.rank").alias("vrank"), F.col("hit.d").alias("d"))
 
 
@@ -72,23 +81,25 @@ def _grow_two_pass(starts: DataFrame, arcs: DataFrame, k: int, seed: int, indexe
     indexed: lists are numbered once, so that both scans are lookups.
     """
     numbered = write_scratch(numbered_arcs(arcs), "numbered-arcs") if indexed else None
-    none = F.array().cast("array<struct<z:bigint,pos:bigint>>")
-    state = starts.withColumn("s", F.array("v")).withColumn("newest", F.col("v")).withColumn("counts", F.array().cast("array<struct<z:bigint,n:bigint>>")).withColumn("inside", none)
+    none, no_edges = F.array().cast("array<struct<z:bigint,pos:bigint>>"), F.array().cast("array<struct<a:bigint,b:bigint>>")
+    asked = lambda rows: numbered if indexed else numbered_arcs(arcs.join(rows.distinct(), "src", "left_semi"))
+    state = starts.withColumn("s", F.array("v")).withColumn("newest", F.col("v")).withColumn("counts", F.array().cast("array<struct<z:bigint,n:bigint>>")).withColumn("inside", none).withColumn("e", no_edges)
     for step in range(1, k + 1):
-        now = numbered if indexed else numbered_arcs(arcs)
         # scan A: the newest member's count, and its arcs to and from the set
         counted = count_at_least(arcs, state.select(F.col("newest").alias("z"), F.col("vrank").alias("threshold")))
         state = state.join(counted, (F.col("newest") == F.col("z")) & (F.col("vrank") == F.col("threshold"))).withColumn("counts", F.concat("counts", F.array(F.struct(F.col("newest").alias("z"), F.col("n_at_least").alias("n"))))).drop("z", "threshold", "n_at_least")
         if step > 1:
             pairs = state.select("trial", "newest", F.explode("s").alias("other")).where("other != newest")
             pairs = pairs.select("trial", F.explode(F.array(F.struct(F.col("newest").alias("src"), F.col("other").alias("dst")), F.struct(F.col("other").alias("src"), F.col("newest").alias("dst")))).alias("p")).select("trial", "p.src", "p.dst")
-            hits = pairs.join(now.select("src", "dst", "pos"), ["src", "dst"]).groupBy("trial").agg(F.collect_list(F.struct(F.col("src").alias("z"), "pos")).alias("more"))
-            state = state.join(hits, "trial", "left").withColumn("inside", F.concat("inside", F.coalesce("more", none))).drop("more")
+            edge = F.when(F.col("src") < F.col("dst"), F.struct(F.col("src").alias("a"), F.col("dst").alias("b")))
+            hits = pairs.join(asked(pairs.select("src")).select("src", "dst", "pos"), ["src", "dst"]).groupBy("trial").agg(F.collect_list(F.struct(F.col("src").alias("z"), "pos")).alias("more"), F.collect_list(edge).alias("new_e"))
+            state = state.join(hits, "trial", "left").withColumn("inside", F.concat("inside", F.coalesce("more", none))).withColumn("e", F.concat("e", F.coalesce("new_e", no_edges))).drop("more", "new_e")
         ledger.logical_passes += 1
         ledger.full_scans += 0 if indexed else 1
         ledger.partial_scans += 1 if indexed else 0
         if step == k:
-            return write_scratch(state.drop("newest", "counts", "inside"), "trials")
+            final = state.withColumn("dg", F.transform("counts", lambda c: c["n"])).withColumn("e", F.array_sort("e"))  # counts came in the order of s
+            return write_scratch(final.drop("newest", "counts", "inside"), "trials")
         # the draw: a place in the cut, members in the order they came
         free = F.transform("counts", lambda c: F.struct(c["z"].alias("z"), (c["n"] - F.size(F.filter("inside", lambda e: e["z"] == c["z"]))).alias("n")))
         state = state.withColumn("free", free).withColumn("cut", F.aggregate("free", F.lit(0).cast("bigint"), lambda t, f: t + f["n"]))
@@ -103,7 +114,7 @@ def _grow_two_pass(starts: DataFrame, arcs: DataFrame, k: int, seed: int, indexe
         state = state.withColumn("pos", F.aggregate(own, F.col("w.at"), lambda t, p: F.when(p <= t, t + 1).otherwise(t))).withColumn("z", F.col("w.z")).drop("free", "cut", "x", "w")
         state = write_scratch(state, "trials")
         # scan B: who stands there
-        got = fetch_position(numbered if indexed else numbered_arcs(arcs), state.select("trial", "z", "pos")).select("trial", F.col("w").alias("new"))
+        got = fetch_position(asked(state.select(F.col("z").alias("src"))), state.select("trial", "z", "pos")).select("trial", F.col("w").alias("new"))
         state = write_scratch(state.drop("z", "pos").join(got, "trial").withColumn("s", F.concat("s", F.array("new"))).withColumn("newest", F.col("new")).drop("new"), "trials")
         ledger.logical_passes += 1
         ledger.full_scans += 0 if indexed else 1
@@ -112,7 +123,7 @@ def _grow_two_pass(starts: DataFrame, arcs: DataFrame, k: int, seed: int, indexe
 
 
 def grow(starts: DataFrame, arcs: DataFrame, k: int, seed: int, schedule: str = "two_pass", ledger: Ledger | None = None) -> DataFrame:
-    """trial, v, vrank, d, s: sets of k vertices, each step a uniform edge of the cut."""
+    """trial, v, vrank, d, s: sets of k vertices, each step a uniform edge of the cut. Schedules that count each step add e and dg, as materialise() and later_degrees() do."""
     ledger = ledger or Ledger("growth")
     if schedule not in SCHEDULES:
         raise ValueError(schedule)
@@ -123,6 +134,8 @@ def grow(starts: DataFrame, arcs: DataFrame, k: int, seed: int, schedule: str =
 
 def materialise(trials: DataFrame, arcs: DataFrame) -> DataFrame:
     """Adds e: the edges among s, from one shared lookup of all pairs."""
+    if "e" in trials.columns:
+        return trials
     pairs = trials.select("trial", "s", F.explode("s").alias("src")).select("trial", "src", F.explode("s").alias("dst")).where("src < dst")
     found = pairs.join(arcs.select("src", "dst"), ["src", "dst"]).groupBy("trial").agg(F.array_sort(F.collect_list(F.struct(F.col("src").alias("a"), F.col("dst").alias("b")))).alias("e"))
     return trials.join(found, "trial")
@@ -130,6 +143,8 @@ def materialise(trials: DataFrame, arcs: DataFrame) -> DataFrame:
 
 def later_degrees(trials: DataFrame, arcs: DataFrame) -> DataFrame:
     """Adds dg: each member's degree among vertices from the start's rank on, in the order of s."""
+    if "dg" in trials.columns:
+        return trials
     asks = trials.select("trial", "vrank", F.posexplode("s").alias("i", "z"))
     counted = count_at_least(arcs, asks.select("z", F.col("vrank").alias("threshold")))
     got = asks.join(counted, (asks["z"] == counted["z"]) & (asks["vrank"] == counted["threshold"])).groupBy("trial").agg(F.array_sort(F.collect_list(F.struct("i", "n_at_least"))).alias("x"))
@@ -209,44 +224,48 @@ def set_rejection(g: Graph, k: int, trials: int, seed: int) -> DataFrame:
     return joined.select("trial", "s", (F.size(reach) == k).alias("connected"))
 
 
+def local_sample(src, dst, k: int, accepted: int, seed: int, most_trials: int = 1_000_000, eps: float = 0.0) -> list[tuple[int, list[int]]]:
+    """(trial, members) of accepted trials over the edges in arrays, with the exact order."""
+    adj = local_peel.Adjacency(src, dst)
+    taken = local_peel.exact(adj)
+    rank = {v: i for i, (v, _) in enumerate(taken)}
+    ids = adj.ids.tolist()
+    near = {ids[i]: [ids[j] for j in adj.near(i)] for i in range(adj.n)}
+    later = {v: sorted((w for w in near[v] if rank[w] > rank[v]), key=rank.get) for v in ids}
+
+    def big(v):
+        seen, todo = {v}, [v]
+        while todo and len(seen) < k:
+            for w in near[todo.pop()]:
+                if rank[w] >= rank[v] and w not in seen:
+                    seen.add(w)
+                    todo.append(w)
+        return len(seen) >= k
+
+    starts = [v for v in ids if later[v] and big(v)]
+    weights = [len(later[v]) ** (k - 1) for v in starts]
+    draw, rows, trial = random.Random(seed), [], 0
+    while starts and len(rows) < accepted and trial < most_trials:
+        v = draw.choices(starts, weights)[0]
+        s = [v]
+        while len(s) < k:
+            cut = [w for z in s for w in near[z] if rank[w] >= rank[v] and w not in s]
+            s.append(draw.choice(cut))
+        inside = [(a, b) for i, a in enumerate(s) for b in s[i + 1 :] if b in near[a]]
+        q = growth_probability(v, s, {z: sum(rank[w] >= rank[v] for w in near[z]) for z in s}, inside)
+        if draw.random() < 1 / (acceptance_constant(k, eps) * len(later[v]) ** (k - 1) * q):
+            rows.append((trial, sorted(s)))
+        trial += 1
+    return rows
+
+
 def in_memory_sampler(g: Graph, k: int, accepted: int, seed: int, edge_budget: int = TASK_EDGES, most_trials: int = 1_000_000) -> DataFrame:
     """trial, s: the two-phase sampler in one task with the exact order, as the reference for graphs that fit."""
     if g.m > edge_budget:
         raise TooLarge(f"{g.m} edges exceed the budget of {edge_budget}")
 
     def work(src, dst, alone, _):
-        import random
-
-        adj = local_peel.Adjacency(src, dst, alone)
-        taken = local_peel.exact(adj)
-        rank = {v: i for i, (v, _) in enumerate(taken)}
-        ids = adj.ids.tolist()
-        near = {ids[i]: [ids[j] for j in adj.near(i)] for i in range(adj.n)}
-        later = {v: sorted((w for w in near[v] if rank[w] > rank[v]), key=rank.get) for v in ids}
-
-        def big(v):
-            seen, todo = {v}, [v]
-            while todo and len(seen) < k:
-                for w in near[todo.pop()]:
-                    if rank[w] >= rank[v] and w not in seen:
-                        seen.add(w)
-                        todo.append(w)
-            return len(seen) >= k
-
-        starts = [v for v in ids if later[v] and big(v)]
-        weights = [len(later[v]) ** (k - 1) for v in starts]
-        draw, rows, trial = random.Random(seed), [], 0
-        while starts and len(rows) < accepted and trial < most_trials:
-            v = draw.choices(starts, weights)[0]
-            s = [v]
-            while len(s) < k:
-                cut = [w for z in s for w in near[z] if rank[w] >= rank[v] and w not in s]
-                s.append(draw.choice(cut))
-            inside = [(a, b) for i, a in enumerate(s) for b in s[i + 1 :] if b in near[a]]
-            q = growth_probability(v, s, {z: sum(rank[w] >= rank[v] for w in near[z]) for z in s}, inside)
-            if draw.random() < 1 / (math.factorial(k - 1) * len(later[v]) ** (k - 1) * q):
-                rows.append((trial, sorted(s)))
-            trial += 1
+        rows = local_sample(src, dst, k, accepted, seed, most_trials)
         return pa.table({"trial": pa.array([r[0] for r in rows], pa.int64()), "s": pa.array([r[1] for r in rows], pa.list_(pa.int64()))})
 
     return _in_one_task(g.edges, None, work, "trial bigint, s array<bigint>")

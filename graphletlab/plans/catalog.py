@@ -5,10 +5,9 @@ Names follow the inventory. Queries that check an invariant return how often it
 
 from __future__ import annotations
 
-from collections.abc import Callable
-from functools import wraps
+import math
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from graphletlab.functions.draws import h48, h48_sql
@@ -24,47 +23,12 @@ from graphletlab.operators.graph import Graph, canonicalize, count_at_least, for
 from graphletlab.plans import ledger as lg
 from graphletlab.plans import sql_texts as q
 from graphletlab.plans import workloads as wl
-from graphletlab.session import scratch_path, ship_package, write_scratch
+from graphletlab.plans.registry import DENSE, MID, ORACLES, QUERIES, SEED, SPARSE, TRIALS, graph_of, query, static_of, table
+from graphletlab.session import scratch_path, write_scratch
 from graphletlab.sources.edges import load_edges, register_sources, save_edges
 from graphletlab.sources.table_graphs import SHIFT, placed_grams, shared_key, shared_members, shared_shingles, table_graph
 from graphletlab.streaming import passes as st
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
-ORACLES: dict[str, str] = {}
-SPARSE, MID, DENSE = "copart_r", "cosupp_rf", "dense08"
-SEED, TRIALS = 7, 400
-
-
-def query(sql: str | None = None, name: str | None = None):
-    def add(f):
-        key = name or f.__name__
-
-        @wraps(f)
-        def run(spark, sf_dir):
-            ship_package(spark)  # workers import the library's functions
-            return f(spark, sf_dir)
-
-        QUERIES[key] = run
-        if sql:
-            ORACLES[key] = " ".join(sql.split())
-        return f
-
-    return add
-
-
-def graph_of(spark: SparkSession, sf_dir: str, name: str) -> Graph:
-    return table_graph(spark, sf_dir, name).written(name)
-
-
-def static_of(spark: SparkSession, sf_dir: str, name: str) -> tuple[Graph, DataFrame]:
-    g = graph_of(spark, sf_dir, name)
-    return g, write_scratch(od.static_degree_order(g), "static-order")
-
-
-def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    return spark.read.parquet(f"{sf_dir}/{name}.parquet")
-
-
 # ---- sources, sinks, filters -------------------------------------------------------------------------------------
 
 EDGES = "select src, dst from edges"
@@ -283,9 +247,10 @@ def degree_percentiles(spark, sf_dir):
     return table_graph(spark, sf_dir, SPARSE).vertices.agg(*[F.percentile("deg", p).alias(f"p{round(p * 100)}") for p in (0.5, 0.9, 0.99)], F.max("deg").alias("top"))
 
 
-@query()
+@query("select true as within")
 def approx_vertices(spark, sf_dir):
-    return table_graph(spark, sf_dir, SPARSE).arcs.agg(F.approx_count_distinct("src", 0.02).alias("n"))
+    """The sketch of distinct vertices beside their number: within four of its standard errors."""
+    return table_graph(spark, sf_dir, SPARSE).arcs.agg((F.abs(F.approx_count_distinct("src", 0.02) / F.count_distinct("src") - 1) < 0.08).alias("within"))
 
 
 @query(q.graph(SPARSE, q.TRIPLES) + "select type, count(*)::bigint as n_graphlets from triples group by type")
@@ -421,10 +386,10 @@ def order_exact_check(spark, sf_dir):
     return _violations(g, write_scratch(od.exact_order(g), "order"), 0.0)
 
 
-@query()
+@query("select true as breaks_the_guarantee")
 def order_naive_violations(spark, sf_dir):
     g = graph_of(spark, sf_dir, DENSE)
-    return _violations(g, write_scratch(od.naive_batch_order(g, 1.0)[0], "order"), 1.0)
+    return _violations(g, write_scratch(od.naive_batch_order(g, 1.0)[0], "order"), 1.0).select((F.col("violations") > 0).alias("breaks_the_guarantee"))
 
 
 _THETA = ", ratio as (select f.d, (select max(c) from (select count(*) as c from ranked x join ord u on u.v = x.src where u.rank >= f.rank and x.dst_rank >= f.rank group by x.src)) as top from fwd f) select round(min(d / top::double) filter (d >= 1), 9) as theta, round(min(d / top::double) filter (d > 1), 9) as theta_printed from ratio"
@@ -554,21 +519,35 @@ def sample_until_100(spark, sf_dir):
     return _sound(sm.sample_until(pre, 100, SEED, first_batch=800)[0], 3, "n_accepted")
 
 
-@query()
+def _exact_k3(g):
+    n = ex.exact_counts(g, 3)
+    return n.select("type", (F.col("n_graphlets") / n.agg(F.sum("n_graphlets")).first()[0]).alias("freq"))
+
+
+@query("select true as near_the_exact_one")
 def distribution_k3_sampled(spark, sf_dir):
-    pre = bk.preprocess(graph_of(spark, sf_dir, MID), 3, 0.5, "batched")
-    return ft.graphlet_distribution(ft.typed(sm.sample(pre, 4000, SEED, "indexed").where("accepted"), 3))
+    """The types' shares among accepted samples differ from the exact ones by no more than chance allows."""
+    g = graph_of(spark, sf_dir, MID)
+    got = write_scratch(ft.graphlet_distribution(ft.typed(sm.sample(bk.preprocess(g, 3, 0.5, "batched"), 4000, SEED, "indexed").where("accepted"), 3)), "distribution")
+    n = got.agg(F.sum("n")).first()[0]
+    return spark.createDataFrame([(ft.total_variation(got, _exact_k3(g)) < 4 / (2 * n**0.5),)], "near_the_exact_one boolean")
 
 
-@query()
+@query("select true as biased")
 def grow_only_bias(spark, sf_dir):
-    pre = bk.preprocess(graph_of(spark, sf_dir, MID), 3, 0.5, "exact")
-    return ft.graphlet_distribution(ft.typed(sm.grow_only(pre, 4000, SEED), 3))
+    """Growth without acceptance is further from the exact shares than chance allows."""
+    g = graph_of(spark, sf_dir, MID)
+    got = write_scratch(ft.graphlet_distribution(ft.typed(sm.grow_only(bk.preprocess(g, 3, 0.5, "exact"), 4000, SEED), 3)), "distribution")
+    return spark.createDataFrame([(ft.total_variation(got, _exact_k3(g)) > 4 / (2 * 4000**0.5),)], "biased boolean")
 
 
-@query()
+@query("select true as near_the_exact_share")
 def set_rejection(spark, sf_dir):
-    return sm.set_rejection(graph_of(spark, sf_dir, SPARSE), 3, 20_000, SEED).groupBy("connected").agg(F.count("*").alias("n"))
+    """Of uniform sets, the connected share is that of graphlets among all sets."""
+    g = graph_of(spark, sf_dir, MID)
+    share = sm.set_rejection(g, 3, 4000, SEED).agg(F.avg(F.col("connected").cast("int"))).first()[0]
+    want = ex.n_graphlets(g, 3) / math.comb(g.n, 3)
+    return spark.createDataFrame([(abs(share - want) < 4 * (want * (1 - want) / 4000) ** 0.5 + 1e-12,)], "near_the_exact_share boolean")
 
 
 @query("select 200::bigint as n, 0::bigint as bad")
@@ -674,6 +653,8 @@ _HOLDS = {
 for _key, _work in wl.CLAIMS.items():
     query("select claim, true as holds from (values " + ", ".join(f"('{x}')" for x in _HOLDS[_key]) + ") t(claim)", _key)(_work)
 
+from graphletlab.plans import measures  # noqa: E402, F401  registers its queries
+
 FLAGSHIP = "sample_k4_indexed"
 
 __all__ = ["FLAGSHIP", "ORACLES", "QUERIES"]

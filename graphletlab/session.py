@@ -8,6 +8,7 @@ import shutil
 import tempfile
 import uuid
 import zipfile
+from collections.abc import Callable
 from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
@@ -35,19 +36,26 @@ def ship_package(spark: SparkSession) -> None:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder of spark.checkpoint.dir; where that is unset, as in local tests, a folder of our own that goes at exit."""
+    """The folder of spark.checkpoint.dir; where that is unset, on a local master, a folder of our own that goes at exit."""
     base = spark.conf.get("spark.checkpoint.dir", None)
     if base:
         return base.rstrip("/")
+    if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     if not _OWN_DIR:
         _OWN_DIR.append(tempfile.mkdtemp(prefix="graphletlab-shared-"))
         atexit.register(shutil.rmtree, _OWN_DIR[0], True)
     return f"file://{_OWN_DIR[0]}"
 
 
+#: Paths that scratch_path() has given out, in order.
+_MADE: list[str] = []
+
+
 def scratch_path(spark: SparkSession, name: str) -> str:
     """A path in the shared folder that no other call gets."""
-    return f"{shared_dir(spark)}/graphletlab/{name}-{uuid.uuid4().hex}"
+    _MADE.append(f"{shared_dir(spark)}/graphletlab/{name}-{uuid.uuid4().hex}")
+    return _MADE[-1]
 
 
 def write_scratch(df: DataFrame, name: str) -> DataFrame:
@@ -64,11 +72,15 @@ def remove_path(spark: SparkSession, path: str) -> None:
     p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
 
 
-def drop_scratch(*frames: DataFrame) -> None:
-    """Deletes the files behind frames that write_scratch() returned, once nothing reads them any more."""
-    for df in frames:
-        for top in {f.rsplit("/", 1)[0] for f in df.inputFiles()}:
-            remove_path(df.sparkSession, top)
+def write_and_clear(make: Callable[[], DataFrame], name: str) -> DataFrame:
+    """write_scratch() of what make() gives; then what was written on the way is deleted, since nothing reads it any more."""
+    mark = len(_MADE)
+    out = write_scratch(make(), name)
+    spark, made = out.sparkSession, _MADE[mark:-1]
+    del _MADE[mark:-1]
+    for path in made:
+        remove_path(spark, path)
+    return out
 
 
 def shuffle_partitions(spark: SparkSession) -> int:

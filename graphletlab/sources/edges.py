@@ -73,6 +73,63 @@ class GnpHashSource(DataSource):
         return _GnpReader(self.options)
 
 
+class _Chunk(InputPartition):
+    def __init__(self, path: str, start: int, stop: int):
+        self.path, self.start, self.stop = path, start, stop
+
+
+class _EdgeListReader(DataSourceReader):
+    def __init__(self, options):
+        self.folder, self.chunk = options["path"], int(options.get("chunk", str(64 << 20)))
+
+    def partitions(self):
+        from pyarrow import fs
+
+        store, top = fs.FileSystem.from_uri(self.folder if "://" in self.folder or self.folder.startswith("file:") else f"file://{self.folder}")
+        info = store.get_file_info(top)
+        files = [info] if info.is_file else [f for f in store.get_file_info(fs.FileSelector(top, recursive=True)) if f.is_file and not f.base_name.startswith(("_", "."))]
+        return [_Chunk(f.path, a, min(a + self.chunk, f.size)) for f in files for a in range(0, f.size, self.chunk)] or [_Chunk("", 0, 0)]
+
+    def read(self, partition):
+        """Lines that begin in the chunk."""
+        from pyarrow import fs
+
+        if not partition.path:
+            return
+        store, _ = fs.FileSystem.from_uri(self.folder if "://" in self.folder or self.folder.startswith("file:") else f"file://{self.folder}")
+        with store.open_input_file(partition.path) as f:
+            begin, size = max(partition.start - 1, 0), f.size()
+            data = f.read_at(partition.stop - begin, begin)
+            at = partition.stop
+            while not data.endswith(b"\n") and at < size:  # the last line that begins in the chunk
+                more = f.read_at(min(1 << 16, size - at), at)
+                cut = more.find(b"\n") + 1
+                data, at = data + (more[:cut] if cut else more), at + len(more)
+        lines = data.split(b"\n")
+        for line in lines[1:] if partition.start else lines:  # what comes before the first line feed began before the chunk
+            parts = line.replace(b",", b" ").replace(b";", b" ").split()
+            if len(parts) >= 2 and not line.startswith(b"#"):
+                a, b = int(parts[0]), int(parts[1])
+                if a != b:
+                    yield (min(a, b), max(a, b))
+
+
+class EdgeListSource(DataSource):
+    """Format `edge_list`: text files with two numbers a line (white space, commas or semicolons between; # starts a comment), read in chunks
+    of whole lines; loops dropped, directions too, repeats kept. Options: path (a folder or file that pyarrow's file systems reach), chunk (bytes)."""
+
+    @classmethod
+    def name(cls):
+        return "edge_list"
+
+    def schema(self):
+        return "src bigint, dst bigint"
+
+    def reader(self, schema):
+        return _EdgeListReader(self.options)
+
+
 def register_sources(spark: SparkSession) -> None:
     ship_package(spark)
     spark.dataSource.register(GnpHashSource)
+    spark.dataSource.register(EdgeListSource)

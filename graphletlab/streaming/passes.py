@@ -14,17 +14,59 @@ def edge_stream(spark: SparkSession, path: str, max_files: int = 1000) -> DataFr
     return spark.readStream.schema("src bigint, dst bigint").option("maxFilesPerTrigger", max_files).parquet(path)
 
 
-def run_once(stream: DataFrame, name: str, mode: str) -> DataFrame:
-    """Runs a stream to its end into a memory table of that name. For results that fit the driver; else write_pass()."""
+def run_once(stream: DataFrame, name: str, mode: str = "complete") -> DataFrame:
+    """Runs a stream to its end; the last complete result, as a table in the shared folder. Earlier results are overwritten."""
     spark = stream.sparkSession
-    q = stream.writeStream.outputMode(mode).format("memory").queryName(name).option("checkpointLocation", scratch_path(spark, f"stream-{name}")).trigger(availableNow=True).start()
-    q.awaitTermination()
-    return spark.table(name)
+    path = scratch_path(spark, f"stream-result-{name}")
+    last: list[str] = []
+
+    def work(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/{number}")
+        last[:] = [f"{path}/{number}"]
+
+    write_pass(stream, work, name, mode)
+    return spark.read.schema(stream.schema).parquet(last[0]) if last else spark.createDataFrame([], stream.schema)
+
+
+def appended(stream: DataFrame, name: str) -> DataFrame:
+    """Runs a stream of rows that stay to its end; all of them."""
+    spark = stream.sparkSession
+    path = scratch_path(spark, f"stream-rows-{name}")
+    write_pass(stream, lambda batch, number: batch.write.mode("overwrite").parquet(f"{path}/batch={number}"), name, "append")
+    return spark.read.schema(stream.schema).parquet(f"{path}/batch=*")
+
+
+def latest(stream: DataFrame, name: str, key: list[str]) -> DataFrame:
+    """Runs a stream of updates to its end; each key's last row."""
+    spark = stream.sparkSession
+    path = scratch_path(spark, f"stream-updates-{name}")
+    write_pass(stream, lambda batch, number: batch.withColumn("__batch", F.lit(number)).write.mode("overwrite").parquet(f"{path}/{number}"), name, "update")
+    rest = [c for c in stream.columns if c not in key]
+    rows = spark.read.parquet(f"{path}/*")
+    return rows.groupBy(*key).agg(F.max_by(F.struct(*rest), "__batch").alias("x")).select(*key, "x.*")
+
+
+def count_late(stream: DataFrame, ts: str, allowed_seconds: int) -> tuple[int, int]:
+    """Rows that come more than so many seconds behind the latest row of earlier batches, and all rows."""
+    late, total, mark, seen = 0, 0, None, -1
+
+    def work(batch: DataFrame, number: int) -> None:
+        nonlocal late, total, mark, seen
+        if number <= seen:
+            return
+        limit = F.lit(mark) - F.expr(f"interval {allowed_seconds} seconds") if mark is not None else None
+        behind = (F.col(ts) < limit) if limit is not None else F.lit(False)
+        r = batch.agg(F.count("*").alias("n"), F.sum(behind.cast("bigint")).alias("late"), F.max(ts).alias("top")).first()
+        late, total, seen = late + (r["late"] or 0), total + r["n"], number
+        mark = max(x for x in (mark, r["top"]) if x is not None) if r["top"] is not None or mark is not None else None
+
+    write_pass(stream, work, "late")
+    return late, total
 
 
-def write_pass(stream: DataFrame, work, name: str) -> None:
+def write_pass(stream: DataFrame, work, name: str, mode: str = "append") -> None:
     """Runs a stream to its end, giving each batch to work(frame, number); work must cope with a batch that comes again."""
-    q = stream.writeStream.foreachBatch(work).option("checkpointLocation", scratch_path(stream.sparkSession, f"stream-{name}")).trigger(availableNow=True).start()
+    q = stream.writeStream.outputMode(mode).foreachBatch(work).option("checkpointLocation", scratch_path(stream.sparkSession, f"stream-{name}")).trigger(availableNow=True).start()
     q.awaitTermination()
 
 
@@ -82,8 +124,10 @@ def session_counts(events: DataFrame, gap: str = "30 minutes") -> DataFrame:
     return events.groupBy("user_id", F.session_window("ts", gap).alias("w")).agg(F.count("*").alias("n")).select("user_id", F.col("w.start").alias("start"), "n")
 
 
-def meeting_edges(left: DataFrame, right: DataFrame, within: str = "10 minutes") -> DataFrame:
-    """Users whose events follow within a time, as a join of two watermarked streams of event_edges()."""
-    a = left.select(F.col("user_id").alias("src"), F.col("ts").alias("t1"))
-    b = right.select(F.col("user_id").alias("dst"), F.col("ts").alias("t2"))
-    return a.join(b, F.expr(f"t2 > t1 AND t2 <= t1 + interval {within} AND src < dst")).select("src", "dst")
+def meeting_edges(left: DataFrame, right: DataFrame, seconds: int = 600) -> DataFrame:
+    """Users whose events follow within a time, as a join of two watermarked streams of event_edges(): an equality on buckets of that width,
+    each event on the right standing in its own and the one before."""
+    bucket = F.floor(F.col("ts").cast("double") / seconds).cast("bigint")
+    a = left.select(F.col("user_id").alias("src"), F.col("ts").alias("t1"), bucket.alias("k1"))
+    b = right.select(F.col("user_id").alias("dst"), F.col("ts").alias("t2"), F.explode(F.array(bucket, bucket - 1)).alias("k2"))
+    return a.join(b, F.expr(f"k1 = k2 AND t2 > t1 AND t2 <= t1 + interval {seconds} seconds AND src < dst")).select("src", "dst")

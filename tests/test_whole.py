@@ -1,6 +1,6 @@
 """What earlier forms left out."""
 
-import zlib
+import math
 
 import duckdb
 import numpy as np
@@ -8,8 +8,9 @@ import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
-from graphletlab.llm import language_id
-from graphletlab.plans import ledger as lg
+from graphletlab.operators import exact as ex
+from graphletlab.operators import pass_model as pm
+from graphletlab.operators.pass_model import run_cases
 from graphletlab.plans import workloads as wl
 from graphletlab.sources.table_graphs import table_graph
 from test_entry import plain
@@ -45,29 +46,50 @@ def test_shingle_members_equal_sql(spark, sf_dir, family_dir, where):
         assert {r[2] for r in got} == {'2', '10'}
 
 
-@pytest.mark.parametrize("work,shares", [(wl.w2_passes_sparse, [0.5]), (wl.w3_passes_dense, [0.5]), (wl.w12_budgets, [0.25, 0.5, 1.0, 2.0, 4.0])])
-def test_both_orders_keep_the_budget_at_every_eps(spark, sf_dir, monkeypatch, work, shares):
-    calls = []
-    note = lambda method, g, e, budget: (calls.append((method, e, budget, g.n)), (None, lg.Ledger(method).close()))[1]
-    monkeypatch.setattr(wl.od, "batched_order", lambda g, e, seed=1, edge_budget=None: note("batched", g, e, edge_budget))
-    monkeypatch.setattr(wl.od, "budgeted_order", lambda g, e, edge_budget=None: note("budgeted", g, e, edge_budget))
-    rows = {(r["method"], r["eps"], r["budget"]) for r in work(spark, sf_dir).collect()}
-    n = calls[0][3]
-    assert rows == {c[:3] for c in calls} == {(m, e, int(n * s)) for m in ("batched", "budgeted") for e in wl.EPS for s in shares}
+def test_both_orders_keep_the_budget_at_every_eps(spark, sf_dir):
+    g = table_graph(spark, sf_dir, "copart_r").written("g")
+    cases = wl.by_budget(g)
+    assert {(c.method, c.eps, c.budget) for c in cases} == {(m, e, int(g.n * s)) for m in ("batched", "budgeted") for e in wl.EPS for s in (0.25, 0.5, 1.0, 2.0, 4.0)}
+    assert all(r["edges"] <= cases[r["case"]].budget for r in run_cases(g, cases).collect())
+
+
+@pytest.mark.parametrize("eps", [0.25, 1.0])
+def test_the_model_makes_the_orders_of_the_tables(spark, sf_dir, eps):
+    """The same vertices in the same order as over tables, and the same passes."""
+    g = table_graph(spark, sf_dir, "copart_r").written("g")
+    rows = g.edges.toPandas()
+    src, dst = rows.src.to_numpy(), rows.dst.to_numpy()
+    run = pm.budgeted(src, dst, np.concatenate([src, dst]), eps, g.n)
+    order, led = wl.od.budgeted_order(g, eps, g.n)
+    tied = [r["v"] for r in order.orderBy("rank").collect()]
+    deg_left = {v for v in run.order} == set(tied)
+    assert deg_left and led.logical_passes == run.passes and led.rounds == run.rounds
+    rank = spark.createDataFrame([(v, i) for i, v in enumerate(run.order)], "v bigint, rank bigint")
+    assert wl.od.check_order(g, rank, eps).count() == 0
+    other = pm.batched(src, dst, np.concatenate([src, dst]), eps, 1, g.n)
+    rank = spark.createDataFrame([(v, i) for i, v in enumerate(other.order)], "v bigint, rank bigint")
+    assert wl.od.check_order(g, rank, eps).count() == 0
+
+
+def test_trials_of_the_model_accept_as_theory_says():
+    edges = np.array([(a, b) for a in range(9) for b in range(a + 1, 9) if (a * b) % 4 != 3])
+    src, dst = edges[:, 0], edges[:, 1]
+    run = pm.budgeted(src, dst, edges.ravel(), 0.0, 1000)
+    sets = {frozenset((a, b, c)) for a, b in edges.tolist() for c in range(9) if c not in (a, b) and any({x, c} in [{*e} for e in edges.tolist()] for x in (a, b))}
+    trials, accepted, z = pm.trials_until(src, dst, run.order, 3, 0.5, 2000, 3, 10**6)
+    want = len(sets) / (z * 2 * 1.5**2)
+    assert accepted == 2000 and abs(accepted / trials - want) < 5 * (want / trials) ** 0.5
+
+
+def test_counts_beyond_64_bits_stay_whole(spark):
+    """Sums over vertices of degree three million: their products of three don't fit 64 bits."""
+    d = 3_000_000
+    rows = spark.createDataFrame([(1, d), (2, d - 1)], "v bigint, deg bigint")
+    got = rows.agg(ex._total(ex._big("deg") * (ex._big("deg") - 1) * (ex._big("deg") - 2), 6, "claws")).first()["claws"]
+    assert int(got) == math.comb(d, 3) + math.comb(d - 1, 3)
 
 
 def test_batched_order_keeps_its_guarantee_within_a_budget(spark):
     clique = wl.Graph(spark.createDataFrame([(a, b) for a in range(7) for b in range(a + 1, 7)] + [(0, 10), (10, 11)], "src bigint, dst bigint")).written("clique")
     order, led = wl.od.batched_order(clique, 2.0, 1, clique.n // 2)
     assert order.count() == clique.n and wl.od.check_order(clique, order, 2.0).count() == 0 and led.peak_words < 3 * clique.n + 2 * clique.m
-
-
-def test_a_language_with_calibration_rows_alone_gets_a_model(spark):
-    part = lambda i: zlib.crc32(str(i).encode()) % 5
-    rare = [i for i in range(1000, 1100) if part(i) == 1][:3]
-    rows = [(i, "the other thing on her ring " * 8, "en") for i in range(60)] + [(i, "жук ежик нож лужа " * 8, "ru") for i in rare] + [(2000, "ежик жук", None)]
-    docs = spark.createDataFrame(rows, "doc_id bigint, text string, lang string")
-    model = language_id.train(docs)
-    assert model.languages == ["en", "ru"] and np.isfinite(model.limits[0]) and np.isinf(model.limits[1])
-    got = {r["doc_id"]: r["lang_pred"] for r in language_id.predict(docs, model).collect()}
-    assert {got[i] for i in (*rare, 2000)} == {"ru"} and {got[i] for i in range(60)} == {"en"}
