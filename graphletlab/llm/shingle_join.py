@@ -1,20 +1,24 @@
 """N-gram Jaccard join: documents whose sets of word n-grams are alike, and the components that they form.
 
 Sets are compared exactly; what leads there only leaves out pairs that can't qualify:
-1. Equal sets become one class, named by its smallest id.
+1. Equal sets become one class, named by a hash of its digest (under a seed that gives no two classes one name).
 2. Two sets that qualify share one of their rarest members, as many as a set can lack and still qualify, under
-   any one order of all members. The order here is by a sketch of document frequencies over all documents, then by hash.
+   any one order of all members. The order here is by a sketch of document frequencies over all documents, then by hash. (By the
+   frequencies of a member's words instead, three times as many rows met in tiles.)
 3. Classes that share such a member are first compared in stars: each with two members of its group that
    a random order picks. Most of a family of near copies is linked by these, with no more pairs than rows.
 4. Groups in which more than one component is left are cut into tiles: by bands of set size, so that a set meets only its
    own and the next band, and by salt, so that no tile is large. In a tile, parity bitmaps of the sets (as long as
    the band calls for) are compared: the bits that differ bound the difference of two sets from below, and so
-   their overlap from above. What passes is compared by its sorted arrays.
+   their overlap from above. Rows that no bitmap admits beside another leave; of tiles with the same rows left, one stays.
+   There the sorted arrays are compared, and a forest of the links leaves: fewer rows than the tile has.
+
+Bitmaps also sieve the pairs of stars. A class's sorted array is made where its text is scanned, and goes from there to the stars and tiles that ask for it.
+Where many lists meet they are dealt by salt, and by members rather than rows, so that a task holds no more than a set number.
 
 Words: A-Z lower-cased, runs of other than ASCII white space. A text with fewer words than n is one run; null or without
 words: an empty set, linked with nothing. Null ids: counted, but in no class (component_id null). Repeated rows
-are copies. Ids are taken to be unique among different texts; where they aren't, one text stands for its id in
-comparisons. Extra columns don't matter.
+are copies. Rows that share an id but not a text are documents of their own, each with its own links. Extra columns don't matter.
 """
 
 from __future__ import annotations
@@ -25,28 +29,35 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from graphletlab.llm.batches import append_columns, as_bytes, emit_rows, slices, struct_of
+from graphletlab.llm.batches import append_columns, as_bytes, emit_rows, slices, struct_of, whole_runs
 from graphletlab.llm.hashing import WordHashes, halves, mixed, runs
 from graphletlab.operators.components import connected_components
-from graphletlab.session import ship_package, write_scratch
+from graphletlab.session import ship_package, shuffle_partitions, write_scratch
 
 #: Cells of the frequency sketch; cells of it that travel as one row.
 SKETCH_BITS, CHUNK_BITS = 20, 14
-#: Rows of a tile's side, about; ids that are broadcast at most (16 bytes each) to fetch texts.
-TILE_ROWS, BROADCAST_IDS = 1024, 500_000
+#: Rows and members of a tile's side, about; rows that are broadcast at most (some 40 bytes each) to fetch texts.
+TILE_ROWS, TILE_MEMBERS, BROADCAST_IDS = 1024, 1 << 20, 500_000
 SETS = {"kind": "int", "doc_id": "bigint", "n": "bigint", "h1": "bigint", "h2": "bigint", "payload": "binary"}
 _SET, _SKETCH = 0, 1
 
 
-def shingle_set(data: bytes, n: int, hashes: WordHashes) -> np.ndarray:
-    """Sorted distinct hashes of a text's n-grams."""
-    words = data.lower().split()
-    if not words:
-        return np.zeros(0, np.uint64)
-    return np.unique(runs(hashes(words), min(n, len(words))))
+def words_of(data: bytes, hashes: WordHashes) -> np.ndarray:
+    """Hashes of a text's words, in their order."""
+    return hashes(data.lower().split())
+
+
+def shingle_set(words: np.ndarray, n: int) -> np.ndarray:
+    """Sorted distinct hashes of the n-grams of words."""
+    return np.unique(runs(words, min(n, len(words)))) if len(words) else np.zeros(0, np.uint64)
+
+
+def rarest_first(members: np.ndarray, classes: np.ndarray) -> np.ndarray:
+    """A set's members by their cells' class of frequency, then by hash."""
+    return members[np.argsort(classes[(members & np.uint64(len(classes) - 1)).astype(np.int64)], kind="stable")]
 
 
 def parity_bitmap(members: np.ndarray) -> bytes:
@@ -87,7 +98,7 @@ def describe(df: DataFrame, n: int, doc_id: str, text: str) -> DataFrame:
                 any_row = True
                 rows = []
                 for i, data in zip(part.column(0).to_pylist(), as_bytes(part.column(1))):
-                    members = shingle_set(data, n, hashes)
+                    members = shingle_set(words_of(data, hashes), n)
                     np.add.at(sketch, (members & mask).astype(np.int64), 1)
                     rows.append((_SET, i, len(members), *halves(xxhash.xxh3_128_digest(members.tobytes())), parity_bitmap(members)))
                 yield _batch(rows)
@@ -129,34 +140,65 @@ def prefix_length(n: int, percent: int) -> int:
     return n - -(-percent * n // 100) + 1
 
 
-def rare_members(df: DataFrame, n: int, percent: int, order: np.ndarray, doc_id: str, text: str) -> DataFrame:
-    """doc_id, n and rare (array<bigint>): the members of which a set that qualifies must share one."""
-    shared = df.sparkSession.sparkContext.broadcast(order)  # of fixed size
+def rare_members(docs: DataFrame, n: int, percent: int, order: np.ndarray) -> DataFrame:
+    """Of docs (doc_id, text): doc_id, n, h1, h2 and rare (array<bigint>), the members of which a set that qualifies must share one."""
+    shared = docs.sparkSession.sparkContext.broadcast(order)  # of fixed size
 
     def make():
-        hashes, rank, mask = WordHashes(), shared.value, np.uint64((1 << SKETCH_BITS) - 1)
+        hashes, classes = WordHashes(), shared.value
 
         def work(ids: pa.Array, column: pa.Array) -> list[pa.Array]:
-            sizes, parts = [], []
+            sizes, digests, parts = [], [], []
             for data in as_bytes(column):
-                members = shingle_set(data, n, hashes)
+                members = shingle_set(words_of(data, hashes), n)
                 sizes.append(len(members))
-                if len(members):
-                    frequency = rank[(members & mask).astype(np.int64)]
-                    members = members[np.argsort(frequency, kind="stable")[: prefix_length(len(members), percent)]]
-                parts.append(members)
+                digests.append(halves(xxhash.xxh3_128_digest(members.tobytes())))
+                parts.append(rarest_first(members, classes)[: prefix_length(len(members), percent)] if len(members) else members)
             offsets = np.zeros(len(parts) + 1, np.int32)
             np.cumsum([len(p) for p in parts], out=offsets[1:])
-            return [ids, pa.array(sizes, pa.int64()), pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate(parts).astype(np.uint64).view(np.int64)))]
+            return [ids, pa.array(sizes, pa.int64()), *(pa.array(x, pa.int64()) for x in zip(*digests)), pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate(parts).astype(np.uint64).view(np.int64)))]
 
         return work
 
-    src = df.where(F.col(doc_id).isNotNull()).select(F.col(doc_id).cast("bigint").alias("doc_id"), F.col(text).alias("text"))
-    return emit_rows(src, make, ["doc_id", "text"], {"doc_id": "bigint", "n": "bigint", "rare": "array<bigint>"})
+    return emit_rows(docs, make, ["doc_id", "text"], {"doc_id": "bigint", "n": "bigint", "h1": "bigint", "h2": "bigint", "rare": "array<bigint>"})
 
 
-def _bitmaps(column: pa.Array, width: int) -> np.ndarray:
-    return np.stack([fold(np.frombuffer(b, "<u8")[None, :], width)[0] for b in column.to_pylist()]) if len(column) else np.zeros((0, width), np.uint64)
+def _few(df: DataFrame, each=None) -> DataFrame:
+    """A hint to broadcast df if it has no more rows (or, with each, no more in all of that) than that allows. df is read twice: give it from a table."""
+    n = df.count() if each is None else df.agg(F.sum(each)).first()[0] or 0
+    return F.broadcast(df) if n <= BROADCAST_IDS else df
+
+
+def fetch_sets(requests: DataFrame, docs: DataFrame, n: int, fields: dict[str, str]) -> DataFrame:
+    """requests (rep, h1, h2, and an array of structs `wanted` of fields) with a row a struct, and members, the sorted array of the class's set.
+
+    docs has doc_id, text; rep is the id of a document with the class's set, h1 and h2 are the set's digest.
+    """
+    joined = docs.join(_few(write_scratch(requests, "shingle-requests"), F.size("wanted")), F.col("doc_id") == F.col("rep"))
+    names = list(fields)
+    kinds = [f.dataType for f in struct_of(fields).fields]
+
+    def make():
+        hashes, types = WordHashes(), [pa.bool_() if k.typeName() == "boolean" else pa.int64() for k in kinds]
+
+        def work(column: pa.Array, h1: pa.Array, h2: pa.Array, wanted: pa.Array) -> list[pa.Array]:
+            rows, which, sets = [], [], []
+            for data, digest, asked in zip(as_bytes(column), zip(h1.to_pylist(), h2.to_pylist()), wanted.to_pylist()):
+                members = shingle_set(words_of(data, hashes), n).tobytes()
+                if halves(xxhash.xxh3_128_digest(members)) == digest:  # else another text of that id
+                    which += [len(sets)] * len(asked)
+                    sets.append(members)
+                    rows += [tuple(a.values()) for a in asked]
+            columns = zip(*rows) if rows else [[]] * len(names)
+            return [*(pa.array(c, k) for c, k in zip(columns, types)), pa.array(sets, pa.binary()).take(pa.array(which, pa.int64()))]
+
+        return work
+
+    return emit_rows(joined, make, ["text", "h1", "h2", "wanted"], fields | {"members": "binary"})
+
+
+def _bitmaps(maps: list[bytes], width: int) -> np.ndarray:
+    return np.stack([fold(np.frombuffer(b, "<u8")[None, :], width)[0] for b in maps])
 
 
 def _differing(x: list[bytes], y: list[bytes]) -> np.ndarray:
@@ -171,7 +213,7 @@ def _differing(x: list[bytes], y: list[bytes]) -> np.ndarray:
 
 def pass_bitmaps(pairs: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
     """Of pairs (a, b) of classes, those that sizes and bitmaps admit."""
-    side = lambda c: classes.select(F.col("doc_id").alias(c), F.col("n").alias(f"n_{c}"), F.col("payload").alias(f"map_{c}"))
+    side = lambda x: classes.select(F.col("c").alias(x), F.col("n").alias(f"n_{x}"), F.col("payload").alias(f"map_{x}"))
     joined = pairs.select("a", "b").join(side("a"), "a").join(side("b"), "b")
     joined = joined.where(100 * F.least("n_a", "n_b") >= percent * F.greatest("n_a", "n_b"))
 
@@ -182,134 +224,229 @@ def pass_bitmaps(pairs: DataFrame, classes: DataFrame, percent: int) -> DataFram
 
         return work
 
-    return append_columns(joined, make, ["n_a", "n_b", "map_a", "map_b"], {"admitted": "boolean"}, ["a", "b"]).where("admitted").select("a", "b")
+    return append_columns(joined, make, ["n_a", "n_b", "map_a", "map_b"], {"admitted": "boolean"}, ["a", "b", "n_b"]).where("admitted").select("a", "b", "n_b")
 
 
-def compare_sets(pairs: DataFrame, df: DataFrame, described: DataFrame, n: int, percent: int, doc_id: str, text: str) -> DataFrame:
-    """Of pairs (a, b), those whose sets qualify, by their sorted arrays. pairs is read twice: give it from a table."""
-    ids = pairs.select(F.explode(F.array("a", "b")).alias("need")).distinct()
-    if ids.count() <= BROADCAST_IDS:
-        ids = F.broadcast(ids)
-    docs = df.select(F.col(doc_id).cast("bigint").alias("doc_id"), F.col(text).alias("text")).join(ids, F.col("doc_id") == F.col("need"), "left_semi")
+def qualifies(x: np.ndarray, y: np.ndarray, percent: int) -> bool:
+    """For two sorted arrays of distinct members."""
+    both = len(x) + len(y) - len(np.union1d(x, y))
+    return 100 * both >= percent * (len(x) + len(y) - both)
 
-    def make():
-        hashes = WordHashes()
 
-        def work(column: pa.Array) -> list[pa.Array]:
-            sets = [shingle_set(d, n, hashes) for d in as_bytes(column)]
-            digests = [halves(xxhash.xxh3_128_digest(s.tobytes())) for s in sets]
-            return [pa.array([d[0] for d in digests], pa.int64()), pa.array([d[1] for d in digests], pa.int64()), pa.array([s.tobytes() for s in sets], pa.binary())]
+LINKS = {"a": "bigint", "b": "bigint"}
 
-        return work
 
-    sets = append_columns(docs, make, ["text"], {"h1": "bigint", "h2": "bigint", "members": "binary"}, ["doc_id"])
-    # a name may have several texts: the class's own is the one with its digest
-    own = described.select("doc_id", "h1", "h2").join(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct(), "doc_id", "left_semi")
-    sets = sets.join(own, ["doc_id", "h1", "h2"], "left_semi").dropDuplicates(["doc_id"])
-    side = lambda c: sets.select(F.col("doc_id").alias(c), F.col("members").alias(f"set_{c}"))
-
-    def make_test():
-        def work(xs: pa.Array, ys: pa.Array) -> list[pa.Array]:
-            out = []
-            for x, y in zip(xs.to_pylist(), ys.to_pylist()):
-                x, y = np.frombuffer(x, "<u8"), np.frombuffer(y, "<u8")
-                both = len(x) + len(y) - len(np.union1d(x, y))
-                out.append(100 * both >= percent * (len(x) + len(y) - both))
-            return [pa.array(out, pa.bool_())]
+def _links(rows: list[tuple[int, int]]) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], pa.int64()) for k in (0, 1)], names=list(LINKS))
 
-        return work
 
-    joined = pairs.select("a", "b").join(side("a"), "a").join(side("b"), "b")
-    return append_columns(joined, make_test, ["set_a", "set_b"], {"linked": "boolean"}, ["a", "b"]).where("linked").select("a", "b")
+def _dealt(df: DataFrame, *keys: str) -> DataFrame:
+    """Rows of a key together, many keys a task."""
+    return df.repartition(shuffle_partitions(df.sparkSession), *keys).sortWithinPartitions(*keys)
+
+
+def compare_stars(pairs: DataFrame, classes: DataFrame, docs: DataFrame, n: int, percent: int) -> DataFrame:
+    """Of pairs (a: the star's middle, b, n_b), those whose sorted arrays qualify. pairs is read several times: give it from a table."""
+    ship_package(pairs.sparkSession)
+    salts = pairs.groupBy("a").agg(F.ceil(F.greatest(F.count("*") / TILE_ROWS, F.sum("n_b") / TILE_MEMBERS)).cast("bigint").alias("salts"))
+    leaves = pairs.join(salts, "a").select(F.col("b").alias("c"), F.struct(F.col("a").alias("star"), F.pmod(F.xxhash64("b"), "salts").alias("salt"), F.lit(True).alias("leaf"), F.col("b").alias("c")).alias("want"))
+    middles = salts.select(F.col("a").alias("c"), "a", F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("salts") - 1)).alias("salt")).select("c", F.struct(F.col("a").alias("star"), "salt", F.lit(False).alias("leaf"), "c").alias("want"))
+    requests = leaves.unionByName(middles).groupBy("c").agg(F.collect_list("want").alias("wanted"))  # no more than a set's rare members, or a star's salts
+    sets = fetch_sets(requests.join(classes.select("c", "rep", "h1", "h2"), "c"), docs, n, {"star": "bigint", "salt": "bigint", "leaf": "boolean", "c": "bigint"})
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, middle = None, None
+        for batch in batches:
+            found = []
+            for star, salt, leaf, c, members in zip(*(batch.column(k).to_pylist() for k in range(5))):
+                members = np.frombuffer(members, "<u8")
+                if (star, salt) != now or not leaf:  # the middle sorts before its leaves
+                    now, middle = (star, salt), members
+                elif qualifies(middle, members, percent):
+                    found.append((star, c))
+            yield _links(found)
+
+    return _dealt(sets.select("star", "salt", "leaf", "c", "members"), "star", "salt").sortWithinPartitions("star", "salt", "leaf").mapInArrow(run, struct_of(LINKS))
 
 
 def with_components(rows: DataFrame, components: DataFrame | None) -> DataFrame:
-    """Adds component: that of doc_id, or doc_id itself."""
+    """Adds component: that of c, or c itself."""
     if components is None:
-        return rows.withColumn("component", F.col("doc_id"))
-    return rows.join(components.select(F.col("v").alias("__v"), F.col("component").alias("__c")), F.col("doc_id") == F.col("__v"), "left").withColumn("component", F.coalesce("__c", "doc_id")).drop("__v", "__c")
+        return rows.withColumn("component", F.col("c"))
+    named = _few(components.select(F.col("v").alias("__v"), F.col("component").alias("__c")))
+    return rows.join(named, F.col("c") == F.col("__v"), "left").withColumn("component", F.coalesce("__c", "c")).drop("__v", "__c")
 
 
 def open_groups(rows: DataFrame) -> DataFrame:
-    """Of rows (key, doc_id, component), those of keys with several components."""
+    """Of rows (key, c, component), those of keys with several components."""
     keys = rows.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo != hi").select("key")
-    return rows.join(keys, "key", "left_semi")
+    return rows.join(_few(write_scratch(keys, "open-keys")), "key", "left_semi")  # from a table, so that the join can split a hot group
+
 
+def star_pairs(rows: DataFrame, seed: int, percent: int) -> DataFrame:
+    """(a, b): each row's class b with the class a that a random order puts first in its group, unless one component holds both or their sizes rule it out."""
+    draw = F.xxhash64(F.lit(seed), "c")
+    leaders = rows.groupBy("key").agg(F.min(F.struct(draw.alias("draw"), F.col("c").alias("a"), F.col("component").alias("own"), F.col("n").alias("n_a"))).alias("first")).select("key", "first.a", "first.own", "first.n_a")
+    return rows.join(_few(write_scratch(leaders, "star-middles")), "key").where((F.col("component") != F.col("own")) & (100 * F.least("n", "n_a") >= percent * F.greatest("n", "n_a"))).select("a", F.col("c").alias("b")).distinct()
 
-def star_pairs(rows: DataFrame, seed: int) -> DataFrame:
-    """Each row with the member that a random order puts first in its group, unless one component holds both."""
-    draw = F.xxhash64(F.lit(seed), "doc_id")
-    leaders = rows.groupBy("key").agg(F.min(F.struct(draw.alias("draw"), F.col("doc_id").alias("leader"), F.col("component").alias("own"))).alias("first")).select("key", "first.leader", "first.own")
-    return rows.join(leaders, "key").where(F.col("component") != F.col("own")).select(F.least("doc_id", "leader").alias("a"), F.greatest("doc_id", "leader").alias("b")).distinct()
 
+TILE = ["key", "band", "next", "u", "v"]
 
-def tile_pairs(rows: DataFrame, classes: DataFrame, percent: int, tile_rows: int = TILE_ROWS) -> DataFrame:
-    """Pairs of classes of one group and two components that sizes and bitmaps admit, tile by tile."""
+
+def tile_rows(rows: DataFrame, classes: DataFrame, percent: int, most_rows: int = TILE_ROWS, most_members: int = TILE_MEMBERS) -> DataFrame:
+    """Rows of groups copied to the tiles in which they meet others: TILE's columns, upper (the side in a tile of two), c, component, n, payload."""
     width = -np.log(percent / 100) if percent < 100 else 1e-9
-    sized = rows.join(classes.select("doc_id", "n", "payload"), "doc_id").withColumn("band", F.floor(F.log(F.col("n")) / F.lit(float(width))).cast("bigint"))
-    bands = sized.groupBy("key", "band").agg(F.ceil(F.count("*") / tile_rows).cast("bigint").alias("salts"))
+    sized = rows.withColumn("band", F.floor(F.log(F.col("n")) / F.lit(float(width))).cast("bigint"))
+    bands = sized.groupBy("key", "band").agg((F.count("*") > 1).alias("several"), F.ceil(F.greatest(F.count("*") / most_rows, F.sum("n") / most_members)).cast("bigint").alias("salts"))
+    bands = write_scratch(bands, "tile-bands")
     above = bands.select("key", (F.col("band") - 1).alias("band"), F.col("salts").alias("salts_above"))
     below = bands.select("key", (F.col("band") + 1).alias("band"), F.col("salts").alias("salts_below"))
-    dealt = sized.join(bands.join(above, ["key", "band"], "left").join(below, ["key", "band"], "left"), ["key", "band"]).withColumn("salt", F.pmod(F.xxhash64("doc_id"), F.col("salts")))
+    bands = _few(write_scratch(bands.join(above, ["key", "band"], "left").join(below, ["key", "band"], "left"), "tile-salts"))
+    dealt = sized.join(bands, ["key", "band"]).withColumn("salt", F.pmod(F.xxhash64("c"), F.col("salts")))
     spread = lambda n: F.sequence(F.lit(0).cast("bigint"), n - 1)
     none = F.array().cast("array<struct<band:bigint,next:boolean,u:bigint,v:bigint,upper:boolean>>")
     tile = lambda band, nxt, u, v, upper: F.struct(band.alias("band"), F.lit(nxt).alias("next"), u.alias("u"), v.alias("v"), upper.alias("upper"))
-    own = F.transform(spread(F.col("salts")), lambda v: tile(F.col("band"), False, F.least("salt", v), F.greatest("salt", v), F.col("salt") > v))
+    own = F.when(F.col("several"), F.transform(spread(F.col("salts")), lambda v: tile(F.col("band"), False, F.least("salt", v), F.greatest("salt", v), F.col("salt") > v))).otherwise(none)  # a row alone in its band meets the next bands only
     up = F.when(F.col("salts_above").isNotNull(), F.transform(spread(F.coalesce("salts_above", F.lit(1).cast("bigint"))), lambda v: tile(F.col("band"), True, F.col("salt"), v, F.lit(False)))).otherwise(none)
     down = F.when(F.col("salts_below").isNotNull(), F.transform(spread(F.coalesce("salts_below", F.lit(1).cast("bigint"))), lambda v: tile(F.col("band") - 1, True, v, F.col("salt"), F.lit(True)))).otherwise(none)
-    tiles = dealt.select("key", "doc_id", "component", "n", "payload", F.explode(F.concat(own, up, down)).alias("t")).select("key", "t.band", "t.next", "t.u", "t.v", "t.upper", "doc_id", "component", "n", "payload")
-
-    def compare(table: pa.Table) -> pa.Table:
-        table = table.combine_chunks()
-        ids, component, n = (table.column(c).to_numpy() for c in ("doc_id", "component", "n"))
-        upper = table.column("upper").to_numpy()
-        one_side = not table.column("next")[0].as_py() and table.column("u")[0].as_py() == table.column("v")[0].as_py()
-        payload = table.column("payload").combine_chunks()
-        payload = payload.chunk(0) if isinstance(payload, pa.ChunkedArray) else payload
-        maps = _bitmaps(payload, min(len(b.as_buffer()) // 8 for b in payload))
-        left = np.arange(len(ids)) if one_side else np.flatnonzero(~upper)
-        right = left if one_side else np.flatnonzero(upper)
-        a, b = [], []
-        for i in left:
-            other = right[(component[right] != component[i]) & (100 * np.minimum(n[right], n[i]) >= percent * np.maximum(n[right], n[i]))]
-            if one_side:
-                other = other[other > i]
+    tiles = dealt.select("key", "c", "component", "n", F.explode(F.concat(own, up, down)).alias("t")).select("key", "t.*", "c", "component", "n")
+    return tiles.join(classes.select("c", "payload"), "c")
+
+
+def admitted_rows(tiles: DataFrame, percent: int) -> DataFrame:
+    """Rows of tiles that a bitmap admits beside a row of another component: s1, s2 (the digest of a tile's rows left), c, component, n; a row for each (s1, s2, c)."""
+    ship_package(tiles.sparkSession)
+    fields = {"s1": "bigint", "s2": "bigint", "c": "bigint", "component": "bigint", "n": "bigint"}
+
+    def left(c: np.ndarray, component: np.ndarray, n: np.ndarray, upper: np.ndarray, maps: list[bytes]) -> np.ndarray:
+        """Places of a tile's rows that stay."""
+        if component.min() == component.max():
+            return np.zeros(0, np.int64)
+        bits = _bitmaps(maps, min(map(len, maps)) // 8)
+        stay, one_side = np.zeros(len(c), bool), not upper.any()
+        for i in range(len(c) - 1):
+            other = i + 1 + np.flatnonzero((component[i + 1 :] != component[i]) & (one_side | (upper[i + 1 :] != upper[i])) & (100 * np.minimum(n[i + 1 :], n[i]) >= percent * np.maximum(n[i + 1 :], n[i])))
             if len(other):
-                differing = np.bitwise_count(maps[other] ^ maps[i]).sum(1).astype(np.int64)
-                other = other[may_qualify(n[other], n[i], differing, percent)]
-                a.append(np.minimum(ids[other], ids[i]))
-                b.append(np.maximum(ids[other], ids[i]))
-        return pa.table({"a": np.concatenate(a) if a else np.zeros(0, np.int64), "b": np.concatenate(b) if b else np.zeros(0, np.int64)})
+                other = other[may_qualify(n[other], n[i], np.bitwise_count(bits[other] ^ bits[i]).sum(1).astype(np.int64), percent)]
+                stay[other] = True
+                stay[i] |= len(other) > 0
+        return np.flatnonzero(stay)
 
-    return tiles.groupBy("key", "band", "next", "u", "v").applyInArrow(compare, "a bigint, b bigint").distinct()
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch, starts in whole_runs(batches, len(TILE)):
+            c, component, n = (batch.column(k).to_numpy() for k in (5, 6, 7))
+            upper, maps, out = batch.column(8).to_numpy(zero_copy_only=False), batch.column(9), []
+            for a, b in zip(starts, starts[1:]):
+                if b - a > 1:
+                    some = left(c[a:b], component[a:b], n[a:b], upper[a:b], maps.slice(a, b - a).to_pylist())
+                    if len(some):
+                        some = some[np.argsort(c[a + some])] + a
+                        s1, s2 = halves(xxhash.xxh3_128_digest(c[some].tobytes()))
+                        out.append((np.full(len(some), s1), np.full(len(some), s2), c[some], component[some], n[some]))
+            columns = [np.concatenate(x) for x in zip(*out)] if out else [np.zeros(0, np.int64)] * 5
+            yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in columns], names=list(fields))
+
+    return _dealt(tiles.select(*TILE, "c", "component", "n", "upper", "payload"), *TILE).mapInArrow(run, struct_of(fields)).dropDuplicates(["s1", "s2", "c"])
+
+
+def forest(component: np.ndarray, members: list[np.ndarray], percent: int) -> list[tuple[int, int]]:
+    """Places of rows that are linked, as few pairs as tie what is tied; rows of one component count as tied already."""
+    parent: dict[int, int] = {}
+
+    def find(x: int) -> int:
+        while parent.get(x, x) != x:
+            parent[x] = x = parent.get(parent[x], parent[x])
+        return x
+
+    found = []
+    flat, sizes = np.concatenate(members), np.array([len(m) for m in members])
+    number = np.unique(flat, return_inverse=True)[1]
+    starts = np.concatenate([[0], np.cumsum(sizes)[:-1]])
+    marked = np.zeros(number.max() + 1, bool)
+    for i in range(len(members) - 1):
+        own = number[starts[i] : starts[i] + sizes[i]]
+        marked[own] = True
+        both = np.add.reduceat(marked[number], starts, dtype=np.int64)[i + 1 :]
+        marked[own] = False
+        for j in (i + 1 + np.flatnonzero(100 * both >= percent * (sizes[i] + sizes[i + 1 :] - both))).tolist():
+            a, b = find(int(component[i])), find(int(component[j]))
+            if a != b:
+                parent[max(a, b)] = min(a, b)
+                found.append((i, j))
+    return found
+
+
+def compare_tiles(rows: DataFrame, classes: DataFrame, docs: DataFrame, n: int, percent: int) -> DataFrame:
+    """Links (a, b) that tie the rows of each tile (rows as admitted_rows() gives them, from a table) that are tied by any."""
+    ship_package(rows.sparkSession)
+    fields = {"s1": "bigint", "s2": "bigint", "c": "bigint", "component": "bigint"}
+    requests = rows.groupBy("c").agg(F.collect_list(F.struct(*fields)).alias("wanted"))  # no more than a set's tiles
+    sets = fetch_sets(requests.join(classes.select("c", "rep", "h1", "h2"), "c"), docs, n, fields)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch, starts in whole_runs(batches, 2):
+            c, component, found = batch.column(2).to_numpy(), batch.column(3).to_numpy(), []
+            for a, b in zip(starts, starts[1:]):
+                if b - a > 1:
+                    members = [np.frombuffer(m, "<u8") for m in batch.column(4).slice(a, b - a).to_pylist()]
+                    found += [(int(c[a + i]), int(c[a + j])) for i, j in forest(component[a:b], members, percent)]
+            yield _links(found)
+
+    return _dealt(sets, "s1", "s2").mapInArrow(run, struct_of(LINKS))
+
+
+def class_table(documents: DataFrame, seeds: int = 64) -> tuple[DataFrame, int]:
+    """c, h1, h2, rep (the smallest id), n, payload, a row a set, and the seed of its names. documents is read often: give it from a table."""
+    first = Window.partitionBy("h1", "h2").orderBy("doc_id")
+    named = write_scratch(documents.withColumn("place", F.row_number().over(first)).where("place = 1").select("h1", "h2", F.col("doc_id").alias("rep"), "n", "payload"), "shingle-classes")
+    for seed in range(seeds):
+        classes = named.withColumn("c", class_name(seed))
+        counts = classes.groupBy("c").agg(F.count("*").alias("k")).agg(F.max("k").alias("most")).first()
+        if (counts["most"] or 1) == 1:
+            return classes, seed
+    raise RuntimeError(f"two sets share a name under each of {seeds} seeds")
+
+
+def class_name(seed: int):
+    return F.xxhash64(F.lit(seed), "h1", "h2")
 
 
 def near_components(df: DataFrame, n: int, percent: int, doc_id: str = "doc_id", text: str = "text", stars: int = 2) -> DataFrame:
     """doc_id, n_shingles, component_id, a row for each of df's: two documents link if 100 * overlap >= percent * union."""
     described = write_scratch(describe(df, n, doc_id, text), "shingle-sets")
     order = frequency_order(described)
-    documents = described.where(F.col("kind") == _SET)
-    named = documents.where((F.col("n") > 0) & F.col("doc_id").isNotNull())
-    names = named.groupBy("h1", "h2").agg(F.min("doc_id").alias("class_id"))
-    classes = write_scratch(named.join(names.select("h1", "h2", F.col("class_id").alias("doc_id")), ["h1", "h2", "doc_id"], "left_semi").select("doc_id", "n", "payload"), "shingle-classes")
-    rare = rare_members(df, n, percent, order, doc_id, text)
-    rare = rare.join(names.select(F.col("class_id").alias("doc_id")).distinct(), "doc_id", "left_semi").where(F.size("rare") > 0).dropDuplicates(["doc_id"])
-    rows = rare.select(F.explode("rare").alias("key"), "doc_id")
-    sets = [F.bit_xor(F.xxhash64(F.lit(seed), "doc_id")).alias(f"x{seed}") for seed in range(2)]
-    shared = rows.groupBy("key").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi"), F.count("*").alias("members"), *sets).where("lo != hi")
-    shared = shared.groupBy("lo", "hi", "members", "x0", "x1").agg(F.min("key").alias("key")).select("key", "members")  # families share many members; one group of the same classes is enough
-    groups = write_scratch(rows.join(shared, "key"), "shingle-groups")
+    documents = described.where(F.col("kind") == _SET).select("doc_id", "n", "h1", "h2", "payload")
+    inside = (F.col("n") > 0) & F.col("doc_id").isNotNull()
+    classes, seed = class_table(documents.where(inside))
+    docs = df.where(F.col(doc_id).isNotNull()).select(F.col(doc_id).cast("bigint").alias("doc_id"), F.col(text).alias("text"))
+    reps = _few(classes.select(F.col("rep").alias("doc_id"), "h1", "h2"))
+    own = ["doc_id", "h1", "h2"]
+    # a row of the set's first document; an id's other texts have their own sets, and repeated rows count once
+    rare = rare_members(docs.join(reps.select("doc_id").distinct(), "doc_id", "left_semi"), n, percent, order).join(reps, own, "left_semi")
+    repeated = documents.where(inside).groupBy(*own).agg(F.count("*").alias("k")).agg(F.max("k").alias("most")).first()["most"] or 1
+    rare = write_scratch((rare.dropDuplicates(own) if repeated > 1 else rare).select(class_name(seed).alias("c"), "n", "rare"), "shingle-rare")
+    rows = rare.select(F.explode("rare").alias("key"), "c", "n")
+    same = [F.bit_xor(F.xxhash64(F.lit(s), "c")).alias(f"x{s}") for s in range(2)]
+    shared = rows.groupBy("key").agg(F.count("*").cast("int").alias("members"), *same).where("members > 1")
+    shared = shared.groupBy("members", "x0", "x1").agg(F.min("key").alias("key")).select("key", "members")  # families share many members; one group of the same classes is enough
+    groups = write_scratch(rows.join(_few(write_scratch(shared, "shared-members")), "key"), "shingle-groups")
     links, components = None, None
     for step in range(stars + 1):
-        own = with_components(groups if not step else groups.where("members > 2"), components)  # the first star compares all of a group of two
+        placed = with_components(groups if not step else groups.where("members > 2"), components)  # the first star compares all of a group of two
         if step:
-            own = write_scratch(open_groups(own), "shingle-open")
-        pairs = pass_bitmaps(star_pairs(own, step), classes, percent) if step < stars else tile_pairs(own, classes, percent)
-        pairs = write_scratch(pairs, "shingle-pairs")
-        found = write_scratch(compare_sets(pairs, df, described.where(F.col("kind") == _SET), n, percent, doc_id, text), "shingle-links")
+            placed = write_scratch(open_groups(placed), "shingle-open")
+        if step < stars:
+            pairs = write_scratch(pass_bitmaps(star_pairs(placed, step, percent), classes, percent), "shingle-pairs")
+            found = compare_stars(pairs, classes, docs, n, percent)
+        else:
+            left = write_scratch(admitted_rows(tile_rows(placed, classes, percent), percent), "shingle-tiles")
+            found = compare_tiles(left, classes, docs, n, percent)
+        found = write_scratch(found, "shingle-links")
         links = found if links is None else links.unionByName(found)
         components = connected_components(links)
-    by_class = with_components(names.select("h1", "h2", F.col("class_id").alias("doc_id")), components).select("h1", "h2", "component")
-    placed = documents.select("doc_id", "n", "h1", "h2").join(by_class, ["h1", "h2"], "left")
-    inside = (F.col("n") > 0) & F.col("doc_id").isNotNull()
-    return placed.select("doc_id", F.col("n").alias("n_shingles"), F.when(inside, F.col("component")).otherwise(F.col("doc_id")).alias("component_id"))
+    by_class = with_components(classes.select("c", "rep"), components)
+    least = by_class.groupBy("component").agg(F.min("rep").alias("component_id"))
+    tied = write_scratch(by_class.join(components.select(F.col("v").alias("c")), "c", "left_semi").join(least, "component").select("c", F.col("component_id").alias("tied")), "shingle-tied")
+    alone = classes.select("h1", "h2", "c", "rep")
+    result = documents.select("doc_id", "n", "h1", "h2").join(alone, ["h1", "h2"], "left").join(_few(tied), "c", "left")
+    return result.select("doc_id", F.col("n").alias("n_shingles"), F.when((F.col("n") > 0) & F.col("doc_id").isNotNull(), F.coalesce("tied", "rep")).otherwise(F.col("doc_id")).alias("component_id"))
