@@ -66,7 +66,8 @@ CLOSED4 = f"""{TRI},
 te as (select src, dst, count(*) as t from (select a as src, b as dst from tri union all select a, c from tri union all select b, c from tri) group by src, dst),
 tv as (select v, count(*) as t from (select a as v from tri union all select b from tri union all select c from tri) group by v),
 common as (select a.dst as a, b.dst as b, count(*) as c from arcs a join arcs b on a.src = b.src and a.dst < b.dst group by 1, 2),
-raw as (select (select count(*) from tri) as t, (select sum(deg * (deg - 1) * (deg - 2)) // 6 from deg) as s, (select sum((x.deg - 1) * (y.deg - 1)) from edges join deg x on x.v = src join deg y on y.v = dst) as p, (select sum(t * (deg - 2)) from tv join deg using (v)) as w, (select sum(c * (c - 1)) // 4 from common) as c, (select sum(t * (t - 1)) // 2 from te) as d,
+raw0 as (select (select count(*) from tri) as t, (select sum(deg * (deg - 1) * (deg - 2)) // 6 from deg) as s, (select sum((x.deg - 1) * (y.deg - 1)) from edges join deg x on x.v = src join deg y on y.v = dst) as p, (select sum(t * (deg - 2)) from tv join deg using (v)) as w, (select sum(c * (c - 1)) // 4 from common) as c, (select sum(t * (t - 1)) // 2 from te) as d,
   (select count(*) from tri x join tri y on x.a = y.a and x.b = y.b and x.c < y.c join edges e on e.src = x.c and e.dst = y.c) as k),
+raw as (select t, coalesce(s, 0) as s, coalesce(p, 0) as p, coalesce(w, 0) as w, coalesce(c, 0) as c, coalesce(d, 0) as d, k from raw0),
 dia as (select *, d - 6 * k as diamond from raw), cyc as (select *, c - diamond - 3 * k as cycle from dia), pw as (select *, w - 4 * diamond - 12 * k as paw from cyc),
 types as (select s - paw - 2 * diamond - 4 * k as claw, p - 3 * t - 2 * paw - 4 * cycle - 6 * diamond - 12 * k as path, paw, cycle, diamond, k as clique from pw)"""
