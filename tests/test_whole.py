@@ -93,3 +93,19 @@ def test_batched_order_keeps_its_guarantee_within_a_budget(spark):
     clique = wl.Graph(spark.createDataFrame([(a, b) for a in range(7) for b in range(a + 1, 7)] + [(0, 10), (10, 11)], "src bigint, dst bigint")).written("clique")
     order, led = wl.od.batched_order(clique, 2.0, 1, clique.n // 2)
     assert order.count() == clique.n and wl.od.check_order(clique, order, 2.0).count() == 0 and led.peak_words < 3 * clique.n + 2 * clique.m
+
+
+def test_runs_hold_a_graph_once_in_32_bits(spark, sf_dir):
+    """A task streams edges into lists of 4 bytes an arc, and one task runs many cases; over the budget it is refused, not cut."""
+    g = table_graph(spark, sf_dir, "copart_r").written("g")
+    rows = g.edges.toPandas()
+    lists = pm.lists_of(rows.src.to_numpy(), rows.dst.to_numpy())
+    assert lists.to.nbytes == 8 * g.m and lists.inside(np.arange(lists.n)).to.tolist() == lists.to.tolist()
+    cases = wl.both_orders(g)
+    got = {r["case"]: (r["rounds"], r["passes"], r["trials"], r["accepted"]) for r in run_cases(g, cases).collect()}
+    assert set(got) == set(range(len(cases)))
+    for i, c in enumerate(cases[:4]):
+        run = pm.budgeted_over(lists, c.eps, c.budget) if c.method == "budgeted" else pm.batched_over(lists, c.eps, c.seed, c.budget)
+        assert got[i] == (run.rounds, run.passes, *pm.trials_over(lists, run.order, c.k, c.eps, c.target, c.seed, c.most_trials)[:2])
+    with pytest.raises(pm.TooLarge):
+        run_cases(g, cases, edge_budget=g.m - 1)
