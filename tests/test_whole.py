@@ -109,3 +109,11 @@ def test_runs_hold_a_graph_once_in_32_bits(spark, sf_dir):
         assert got[i] == (run.rounds, run.passes, *pm.trials_over(lists, run.order, c.k, c.eps, c.target, c.seed, c.most_trials)[:2])
     with pytest.raises(pm.TooLarge):
         run_cases(g, cases, edge_budget=g.m - 1)
+
+
+def test_a_scan_a_vertex_has_no_bound_on_vertices(spark):
+    """A path of 2,500 vertices and a triangle: more than 2,000 scans, the order of the heap."""
+    edges = [(i, i + 1) for i in range(2499)] + [(9000, 9001), (9000, 9002), (9001, 9002)]
+    g = wl.Graph(spark.createDataFrame(edges, "src bigint, dst bigint")).written("path")
+    order, led = wl.od.exact_order_passes(g)
+    assert sorted(map(tuple, order.collect())) == sorted(map(tuple, wl.od.exact_order(g).collect())) and led.logical_passes > 1200
