@@ -117,3 +117,11 @@ def test_a_scan_a_vertex_has_no_bound_on_vertices(spark):
     g = wl.Graph(spark.createDataFrame(edges, "src bigint, dst bigint")).written("path")
     order, led = wl.od.exact_order_passes(g)
     assert sorted(map(tuple, order.collect())) == sorted(map(tuple, wl.od.exact_order(g).collect())) and led.logical_passes > 1200
+
+
+def test_uniformity_where_the_smallest_ids_share_nothing(spark, tmp_path):
+    """Suppliers 0 to 11 are never together, so that what they have among them is empty; sets around 0 are tested all the same."""
+    rows = [(k, v, "R", "F") for k, (a, b) in enumerate([(i, 20 + j) for i in range(12) for j in range(6)] + [(20 + i, 20 + j) for i in range(6) for j in range(i)]) for v in (a, b)]
+    spark.createDataFrame(rows, "l_orderkey bigint, l_suppkey bigint, l_returnflag string, l_linestatus string").write.parquet(f"{tmp_path}/lineitem.parquet")
+    row = entry.queries()["uniformity"](spark, str(tmp_path)).first()
+    assert (row["uniform"], row["close"], row["count_in_interval"]) == (True, True, True)
