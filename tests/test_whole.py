@@ -125,3 +125,29 @@ def test_uniformity_where_the_smallest_ids_share_nothing(spark, tmp_path):
     spark.createDataFrame(rows, "l_orderkey bigint, l_suppkey bigint, l_returnflag string, l_linestatus string").write.parquet(f"{tmp_path}/lineitem.parquet")
     row = entry.queries()["uniformity"](spark, str(tmp_path)).first()
     assert (row["uniform"], row["close"], row["count_in_interval"]) == (True, True, True)
+
+
+@pytest.mark.parametrize("name", ["cost_formulas", "gnp_source", "one_call_degree", "predicted_cost", "space_floor", "tradeoff", "trial_costs"])
+def test_measures_follow_the_given_tables(spark, sf_dir, tmp_path, name):
+    """Equal to SQL on the tables, and another result on other tables."""
+    sizes = []
+    for path in (sf_dir, str(tmp_path)):
+        if path == str(tmp_path):
+            for t in ("lineitem", "supplier"):
+                rows = spark.read.parquet(f"{sf_dir}/{t}.parquet")
+                rows.where("l_orderkey % 2 = 0" if t == "lineitem" else "s_suppkey > 2").coalesce(1).write.parquet(f"{path}/{t}.parquet")
+        con = duckdb.connect()
+        for t in ("lineitem", "supplier"):
+            con.execute(f"create view {t} as select * from '{path}/{t}.parquet{'/*.parquet' if path == str(tmp_path) else ''}'")
+        sizes.append(plain(entry.queries()[name](spark, path).toPandas()))
+        assert sizes[-1] == plain(con.sql(entry.oracle_sql()[name]).df())
+    assert sizes[0] != sizes[1]
+
+
+def test_gnp_source_of_blocks(spark):
+    """Two graphs of 30 and one of 5: the pairs of the whole graph that lie inside a block."""
+    from graphletlab.sources.edges import register_sources
+
+    register_sources(spark)
+    read = lambda **o: {tuple(r) for r in spark.read.format("gnp_hash").options(n=65, p=0.5, **o).load().collect()}
+    assert read(block=30) == {(a, b) for a, b in read() if (a - 1) // 30 == (b - 1) // 30}
