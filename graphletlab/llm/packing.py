@@ -46,15 +46,15 @@ def cut(n: int, capacity: int) -> list[tuple[int, int]]:
     return [(0, first), *((at, capacity) for at in range(first, n, capacity))]
 
 
-def tokenize_pieces(df: DataFrame, tokenizer_path: str, end_id: int, capacity: int, doc_id: str = "doc_id", text: str = "text", with_ids: bool = False) -> DataFrame:
-    """A row a piece: doc_id, piece, start, length, ids_crc32, shard, and ids if asked for."""
+def tokenize_pieces(df: DataFrame, tokenizer_path: str, end_id: int, capacity: int, doc_id: str = "doc_id", text: str = "text", with_ids: bool = False, slice_bytes: int = library_tokens.SLICE_BYTES) -> DataFrame:
+    """A row a piece: doc_id, piece, start, length, ids_crc32, shard, and ids if asked for. slice_bytes: of text that a call encodes, which changes time and memory only."""
     ship_package(df.sparkSession)
     fields = PIECES | ({"ids": "array<bigint>"} if with_ids else {})
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encode, shard, end = library_tokens.encoder(tokenizer_path), TaskContext.get().partitionId(), end_id.to_bytes(4, "little")
         for batch in batches:
-            for part in slices(batch, library_tokens.SLICE_ROWS, library_tokens.SLICE_BYTES):
+            for part in slices(batch, library_tokens.SLICE_ROWS, slice_bytes):
                 rows, ids = [], []
                 flat, at = encode(part.column(1))
                 raw, ends = flat.tobytes(), at.tolist()

@@ -151,3 +151,14 @@ def test_gnp_source_of_blocks(spark):
     register_sources(spark)
     read = lambda **o: {tuple(r) for r in spark.read.format("gnp_hash").options(n=65, p=0.5, **o).load().collect()}
     assert read(block=30) == {(a, b) for a, b in read() if (a - 1) // 30 == (b - 1) // 30}
+
+
+def test_small_slices_make_the_same_pieces(spark, sf_dir):
+    """The pipeline's last stage encodes less text at a time than the query."""
+    from graphletlab import _tokenizer_assets
+
+    from graphletlab.llm import packing
+
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet").limit(60)
+    made = [sorted(map(tuple, packing.tokenize_pieces(docs, _tokenizer_assets.path("byte_bpe_50k.json"), 0, 2048, **o).drop("shard").collect())) for o in ({}, {"slice_bytes": 5_000})]
+    assert made[0] == made[1] and len(made[0]) >= 60
