@@ -8,7 +8,10 @@ from pyspark.sql import functions as F
 
 from graphletlab.functions.draws import h48, under
 from graphletlab.operators import bit_graph as bg
+from graphletlab.operators import buckets as bk
 from graphletlab.operators import exact as ex
+from graphletlab.operators import orders as od
+from graphletlab.operators import pass_model as pm
 from graphletlab.operators.graph import Graph
 
 
@@ -33,3 +36,10 @@ def test_dense_counts_need_no_triangles(spark, monkeypatch, n, share):
 def test_draws_compare_as_digits(spark):
     rows = spark.range(2000).select(under(1 << 46, "x", F.col("id")).alias("a"), (h48("x", F.col("id")) < (1 << 46)).alias("b"))
     assert rows.where("a <> b").count() == 0 and 300 < rows.where("a").count() < 700
+
+
+def test_exact_weight_needs_no_table_of_arcs(spark, monkeypatch):
+    g = Graph(spark.createDataFrame(random_edges(40, 0.2, 3), "src bigint, dst bigint"))
+    want = bk.bucket_weights(g, od.exact_order(g), 4, 1.0).z
+    monkeypatch.setattr(bk, "ranked_arcs", lambda *_: pytest.fail("a table of arcs"))
+    assert pm.exact_weight(g, 4) == want
