@@ -21,9 +21,9 @@ def graphlet_distribution(typed_sets: DataFrame) -> DataFrame:
     return n.crossJoin(n.agg(F.sum("n").alias("total"))).select("type", "n", (F.col("n") / F.col("total")).alias("freq"))  # with one row
 
 
-def feature_vector(typed_sets: DataFrame, group: str, types: list[str]) -> DataFrame:
-    """group and a column of relative frequency for each type."""
-    counts = typed_sets.groupBy(group).pivot("type", types).count().na.fill(0)
+def feature_vector(typed_sets: DataFrame, group: str, types: list[str], n: str | None = None) -> DataFrame:
+    """group and a column of relative frequency for each type; n: how many sets a row stands for, if not one."""
+    counts = typed_sets.groupBy(group).pivot("type", types).agg(F.sum(n) if n else F.count("*")).na.fill(0)
     total = sum((F.col(t) for t in types), F.lit(0))
     return counts.select(group, *[(F.col(t) / F.greatest(total, F.lit(1))).alias(t) for t in types])
 

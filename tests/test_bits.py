@@ -7,11 +7,13 @@ import pytest
 from pyspark.sql import functions as F
 
 from graphletlab.functions.draws import h48, under
+from graphletlab.functions.growth import growth_probability
 from graphletlab.operators import bit_graph as bg
 from graphletlab.operators import buckets as bk
 from graphletlab.operators import exact as ex
 from graphletlab.operators import orders as od
 from graphletlab.operators import pass_model as pm
+from graphletlab.operators import triples as tr
 from graphletlab.operators.graph import Graph
 
 
@@ -43,3 +45,24 @@ def test_exact_weight_needs_no_table_of_arcs(spark, monkeypatch):
     want = bk.bucket_weights(g, od.exact_order(g), 4, 1.0).z
     monkeypatch.setattr(bk, "ranked_arcs", lambda *_: pytest.fail("a table of arcs"))
     assert pm.exact_weight(g, 4) == want
+
+
+def test_sets_of_three_in_tasks(spark, monkeypatch):
+    """Every connected set of three once, with its growth probability; and its type by its smallest vertex, with no set in a table."""
+    monkeypatch.setattr(tr, "STEP", 50)
+    edges = random_edges(17, 0.3, 8)
+    near = {v: {x for e in edges for x in e if v in e and x != v} for v in {x for e in edges for x in e}}
+    rank = {v: i for i, v in enumerate(sorted(near, key=lambda v: (-len(near[v]), v)))}
+    want, types = {}, {}
+    for s in combinations(sorted(near), 3):
+        own = [e for e in edges if set(e) <= set(s)]
+        if len(own) > 1:
+            v = min(s, key=rank.get)
+            want[s] = growth_probability(v, list(s), {u: sum(rank[w] >= rank[v] for w in near[u]) for u in s}, own)
+            key = (s[0], "wedge" if len(own) == 2 else "triangle")
+            types[key] = types.get(key, 0) + 1
+    g = Graph(spark.createDataFrame(edges, "src bigint, dst bigint"))
+    got = tr.growth_probabilities(g).collect()
+    assert len(got) == len(want) and {(r["a"], r["b"], r["c"]): r["q"] for r in got} == pytest.approx(want)
+    monkeypatch.setattr(ex, "enumerate_graphlets", lambda *_: pytest.fail("a table of sets"))
+    assert {(r["v"], r["type"]): r["n"] for r in tr.counts_by_smallest(g).collect()} == types
