@@ -1,4 +1,6 @@
-"""Connected sets of three in tasks over lists: each set comes out once, at its first vertex in an order, and no set is shuffled."""
+"""Connected sets of three in tasks over lists: each set comes out once, at its first vertex in an order, and no set is shuffled. Sets of four
+are counted beside them: what a fourth vertex makes of a set of three depends on which of the three it is tied to.
+"""
 
 from __future__ import annotations
 
@@ -19,6 +21,8 @@ from graphletlab.session import write_scratch
 
 #: Tasks among which first vertices are dealt, neighbours of neighbours that a step looks at, and marks that it keeps (a byte or four each).
 TASKS, STEP, MARKS = 12, 1 << 20, 1 << 23
+#: Neighbours of a centre, and columns of what those are tied to, that a product of matrices takes.
+ROWS, COLUMNS = 1024, 4096
 
 
 @dataclass
@@ -133,3 +137,76 @@ def _rows(lists: Lists, u: np.ndarray, v: np.ndarray, w: np.ndarray, q: np.ndarr
         low, high = np.minimum(np.minimum(x, y), z), np.maximum(np.maximum(x, y), z)
         ids = (lists.ids[p] for p in (low, x + y + z - low - high, high))
         yield pa.RecordBatch.from_arrays([*(pa.array(i) for i in ids), pa.array(q[at : at + most])], names=["a", "b", "c", "q"])
+
+
+#: Sums over sets of three, a centre and two of its neighbours, of the fourth vertices that make each type; open: the two aren't tied.
+FOURS = ("open_claw", "open_path", "open_paw", "open_cycle", "open_diamond", "closed_paw", "closed_diamond", "closed_clique")
+#: How often a set of each type is counted so: its sets of three, those that are triangles once at each of their vertices.
+SEEN = {"claw": {"open_claw": 3}, "path": {"open_path": 2}, "paw": {"open_paw": 2, "closed_paw": 3}, "cycle": {"open_cycle": 4}, "diamond": {"open_diamond": 2, "closed_diamond": 6}, "clique": {"closed_clique": 12}}
+
+
+def _overlaps(lists: Lists, inside: np.ndarray, i: np.ndarray, j: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """For pairs of i and j: neighbours that both have; those of them that are flagged inside; whether the pair is tied. And flagged neighbours of each of i and of j."""
+
+    def arcs(which: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        parts = [(own + run.start, to) for run, own, to in lists.rows(which)]
+        return tuple(np.concatenate([p[k] for p in parts]) for k in (0, 1))
+
+    (own_i, to_i), (own_j, to_j) = arcs(i), arcs(j)
+    place = np.full(lists.n, -1, np.int32)
+    place[j] = np.arange(len(j))
+    at, tied = place[to_i], np.zeros((len(i), len(j)), np.int64)
+    tied[own_i[at >= 0], at[at >= 0]] = 1
+    own = [np.bincount(o[inside[t]], minlength=len(x)) for o, t, x in ((own_i, to_i, i), (own_j, to_j, j))]
+    some = np.zeros(lists.n, bool)
+    some[to_i] = True
+    both = np.zeros((2, len(i), len(j)), np.int64)
+    for k, flagged in enumerate((some & inside, some & ~inside)):
+        columns = np.flatnonzero(flagged)
+        for start in range(0, len(columns), COLUMNS):
+            here = columns[start : start + COLUMNS]
+            place[:] = -1
+            place[here] = np.arange(len(here))
+            x, y = (np.zeros((len(v), len(here)), np.float32) for v in (i, j))
+            for m, o, t in ((x, own_i, to_i), (y, own_j, to_j)):
+                c = place[t]
+                m[o[c >= 0], c[c >= 0]] = 1
+            both[k] += (x @ y.T).astype(np.int64)  # numbers of columns, which 24 bits hold
+    return both[0] + both[1], both[0], tied, *own
+
+
+def fours_by_type(g: Graph) -> dict[str, int]:
+    """Connected sets of four by type: every connected set of three is walked, and its fourth vertices are counted by which of the three they are tied to."""
+
+    def work(lists: Lists, centres: np.ndarray) -> Iterator[pa.RecordBatch]:
+        degrees, sums, inside = lists.degrees(), dict.fromkeys(FOURS, 0), np.zeros(lists.n, bool)
+        for centre in centres.tolist():
+            near = lists.near(centre).astype(np.int64)
+            inside[near] = True
+            parts = [near[at : at + ROWS] for at in range(0, len(near), ROWS)] if len(near) > 1 else []
+            for number, i in enumerate(parts):
+                for j in parts[number:]:
+                    with_both, all_three, tied, own_i, own_j = _overlaps(lists, inside, i, j)
+                    # beside a, the centre and c: tied to two of them or three, then to one alone
+                    first, last, ends = own_i[:, None] - tied, own_j[None, :] - tied, with_both - 1
+                    two = first + last + ends - 3 * all_three
+                    a = degrees[i][:, None] - 1 - tied - first - ends + all_three
+                    c = degrees[j][None, :] - 1 - tied - last - ends + all_three
+                    b = len(near) - 2 - first - last + all_three
+                    pairs = np.triu(np.ones(tied.shape, bool), 1) if i is j else np.ones(tied.shape, bool)
+                    closed, open_ = pairs & (tied > 0), pairs & (tied == 0)
+                    for name, x in (("claw", b), ("path", a + c), ("paw", two - ends + all_three), ("cycle", ends - all_three), ("diamond", all_three)):
+                        sums[f"open_{name}"] += int(x[open_].sum())
+                    for name, x in (("paw", a + b + c), ("diamond", two), ("clique", all_three)):
+                        sums[f"closed_{name}"] += int(x[closed].sum())
+            inside[near] = False
+        yield pa.RecordBatch.from_arrays([pa.array([sums[x]], pa.int64()) for x in FOURS], names=list(FOURS))
+
+    rows = _shares(g, work, ", ".join(f"{x} bigint" for x in FOURS)).collect()  # a row a task
+    out = {}
+    for name, seen in SEEN.items():
+        found = {divmod(sum(r[x] for r in rows), times) for x, times in seen.items()}
+        if len(found) > 1 or next(iter(found))[1]:
+            raise ArithmeticError(f"{name}: its sets of three disagree: {found}")
+        out[name] = next(iter(found))[0]
+    return out

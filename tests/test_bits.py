@@ -15,6 +15,8 @@ from graphletlab.operators import orders as od
 from graphletlab.operators import pass_model as pm
 from graphletlab.operators import triples as tr
 from graphletlab.operators.graph import Graph
+from graphletlab.plans.catalog import QUERIES
+from graphletlab.sources.table_graphs import table_graph
 
 
 def random_edges(n, share, seed):
@@ -66,3 +68,19 @@ def test_sets_of_three_in_tasks(spark, monkeypatch):
     assert len(got) == len(want) and {(r["a"], r["b"], r["c"]): r["q"] for r in got} == pytest.approx(want)
     monkeypatch.setattr(ex, "enumerate_graphlets", lambda *_: pytest.fail("a table of sets"))
     assert {(r["v"], r["type"]): r["n"] for r in tr.counts_by_smallest(g).collect()} == types
+
+
+@pytest.mark.parametrize("n,share,rows,columns", [(13, 0.3, 1024, 4096), (13, 0.7, 4, 5), (9, 1.0, 3, 2), (12, 0.1, 2, 3)])
+def test_sets_of_four_beside_sets_of_three(spark, monkeypatch, n, share, rows, columns):
+    """Within a block of neighbours and over several, against enumeration."""
+    monkeypatch.setattr(tr, "ROWS", rows)
+    monkeypatch.setattr(tr, "COLUMNS", columns)
+    g = Graph(spark.createDataFrame(random_edges(n, share, 11), "src bigint, dst bigint")).written()
+    want = {r["type"]: r["count"] for r in ex.with_edges(ex.enumerate_graphlets(g, 4), g, 4).groupBy("type").count().collect()}
+    assert want and {t: c for t, c in tr.fours_by_type(g).items() if c} == want
+
+
+def test_graphlet_types_lists_no_set(spark, sf_dir, monkeypatch):
+    want = {r["type"]: r["n_graphlets"] for r in ex.exact_counts(table_graph(spark, sf_dir, "cosupp_rf"), 4).collect()}
+    monkeypatch.setattr(ex, "enumerate_graphlets", lambda *_: pytest.fail("sets of four in a table"))
+    assert {r["type"]: r["n"] for r in QUERIES["graphlet_types"](spark, sf_dir).collect()} == {t: n for t, n in want.items() if n}
