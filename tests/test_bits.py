@@ -1,19 +1,23 @@
 """Counts from bits, and sets of three and four in tasks, against enumeration."""
 
+import hashlib
 from itertools import combinations
 
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+from graphletlab.functions.digests import first_48
 from graphletlab.functions.draws import h48, under
 from graphletlab.functions.growth import growth_probability
 from graphletlab.operators import bit_graph as bg
 from graphletlab.operators import buckets as bk
 from graphletlab.operators import exact as ex
+from graphletlab.operators import local_peel as lp
 from graphletlab.operators import orders as od
 from graphletlab.operators import pass_model as pm
 from graphletlab.operators import triples as tr
+from graphletlab.operators.compact import lists_of
 from graphletlab.operators.graph import Graph
 from graphletlab.plans.catalog import QUERIES
 from graphletlab.sources.table_graphs import table_graph
@@ -84,3 +88,18 @@ def test_graphlet_types_lists_no_set(spark, sf_dir, monkeypatch):
     want = {r["type"]: r["n_graphlets"] for r in ex.exact_counts(table_graph(spark, sf_dir, "cosupp_rf"), 4).collect()}
     monkeypatch.setattr(ex, "enumerate_graphlets", lambda *_: pytest.fail("sets of four in a table"))
     assert {r["type"]: r["n"] for r in QUERIES["graphlet_types"](spark, sf_dir).collect()} == {t: n for t, n in want.items() if n}
+
+
+def test_draws_of_many_numbers_at_once():
+    """Numbers of every length, below zero too, and prefixes up to and beyond what one block of the digest holds."""
+    for prefix in ("", "1:group:0:0:", "x" * 44, "x" * 60):
+        v = [0, 9, 10, 99, 100, 12345, 10**9, 10**17, 10**18 - 1, 10**18, 2**63 - 1, -5, -(2**63), *range(0, 10**6, 61)]
+        assert first_48(prefix, np.array(v)).tolist() == [int(hashlib.md5(f"{prefix}{x}".encode()).hexdigest()[:12], 16) for x in v]
+    assert lp.groups_of(np.array([5, 70]), 3, 1, 2, 7).tolist() == [int(hashlib.md5(f"3:group:1:2:{v}".encode()).hexdigest()[:12], 16) % 7 for v in (5, 70)]
+
+
+def test_lists_from_unordered_edges():
+    edges = random_edges(20, 0.4, 2)
+    src, dst = (np.array(x)[np.random.default_rng(1).permutation(len(edges))] for x in zip(*edges))
+    lists = lists_of(src, dst)
+    assert {(int(lists.ids[i]), int(lists.ids[j])) for i in range(lists.n) for j in lists.near(i)} == {e for a, b in zip(src.tolist(), dst.tolist()) for e in ((a, b), (b, a))}
