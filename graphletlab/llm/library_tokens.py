@@ -22,6 +22,8 @@ import pyarrow.compute as pc
 
 #: Bytes of text that one call encodes, about, and documents at most: the more, the fewer distinct pieces there are for each word.
 SLICE_BYTES, SLICE_ROWS = 8 << 20, 8192
+#: Distinct pieces whose ids an encoder remembers from call to call, at most: later texts share about half of theirs with earlier ones.
+REMEMBERED = 1 << 19
 #: Signs that are no part of a token of letters or digits before them; letters and digits that normalisation leaves such.
 _SIGNS, _SETTLED = ",.;:!?*#$%&|", "[A-Za-z0-9À-ÖØ-öø-ÿ]$"
 #: Pieces of letters alone, in lower case, that normalisation leaves as they are.
@@ -142,10 +144,28 @@ def encoder(path: str) -> Callable[[pa.Array], Encoded]:
         back[np.concatenate(order)] = np.arange(len(pieces))
         return ragged(np.concatenate(parts), np.concatenate([[0], np.cumsum(np.concatenate(lengths))]), back)
 
+    memory = pa.array([], pa.large_string()), np.zeros(0, "<u4"), np.zeros(1, np.int64)
+
+    def remembered(parts: pa.Array, classes) -> Encoded:
+        """ids of distinct parts; only those that no earlier call had are encoded."""
+        nonlocal memory
+        strings, ids, at = memory
+        place = pc.index_in(parts, value_set=strings).fill_null(-1).to_numpy().astype(np.int64)
+        unknown = np.flatnonzero(place < 0)
+        new = parts.take(pa.array(unknown))
+        new_ids, new_at = by_class(new, classes(new))
+        place[unknown] = len(strings) + np.arange(len(unknown))
+        ids, at = np.concatenate([ids, new_ids]), np.concatenate([at, at[-1] + new_at[1:]])
+        if len(at) - 1 <= REMEMBERED:
+            memory = pa.concat_arrays([strings, new]), ids, at
+        elif len(new) <= REMEMBERED:  # begun anew
+            memory = new, new_ids, new_at
+        return ragged(ids, at, place)
+
     def through_distinct(pieces: pa.Array, first: np.ndarray, classes) -> Encoded:
         distinct, index = _numbered(pieces)
         parts, halves = _signs_apart(distinct)
-        ids, at = by_class(parts, classes(parts))
+        ids, at = remembered(parts, classes)
         ids, at = ragged(ids, at, halves.reshape(-1))
         ids, at = ragged(ids, at[::2], index)
         return ids, at[first]
