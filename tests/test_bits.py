@@ -5,12 +5,14 @@ from itertools import combinations
 
 import numpy as np
 import pytest
+from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from graphletlab.functions.digests import first_48
 from graphletlab.functions.draws import h48, under
 from graphletlab.functions.growth import growth_probability
 from graphletlab.operators import bit_graph as bg
+from graphletlab.operators import bit_orders as bo
 from graphletlab.operators import buckets as bk
 from graphletlab.operators import exact as ex
 from graphletlab.operators import local_peel as lp
@@ -20,7 +22,7 @@ from graphletlab.operators import triples as tr
 from graphletlab.operators.compact import lists_of
 from graphletlab.operators.graph import Graph
 from graphletlab.plans.catalog import QUERIES
-from graphletlab.sources.table_graphs import table_graph
+from graphletlab.sources.table_graphs import gnp_hash, table_graph
 
 
 def random_edges(n, share, seed):
@@ -103,3 +105,24 @@ def test_lists_from_unordered_edges():
     src, dst = (np.array(x)[np.random.default_rng(1).permutation(len(edges))] for x in zip(*edges))
     lists = lists_of(src, dst)
     assert {(int(lists.ids[i]), int(lists.ids[j])) for i in range(lists.n) for j in lists.near(i)} == {e for a, b in zip(src.tolist(), dst.tolist()) for e in ((a, b), (b, a))}
+
+
+@pytest.mark.parametrize("n,share", [(1, 0.8), (20, 0.05), (150, 0.8), (64, 1.0)])
+def test_exact_order_of_a_dense_graph_from_bits(spark, monkeypatch, n, share):
+    """Same pairs, order and later degrees as over a table of edges, whatever edges a task may hold; too many vertices are refused, not cut."""
+    monkeypatch.setattr(bo, "DRAWN", 500)
+    monkeypatch.setattr(bo, "BLOCK", 64)
+    ids = spark.range(n).selectExpr("id * 7 + 95 as v")
+    g, bits = Graph(gnp_hash(ids, share)).written(), bo.gnp_bits(ids.union(ids), share)
+    order = bo.exact_order_bits(bits)
+    assert sorted(map(tuple, order.collect())) == sorted(map(tuple, od.exact_order(g).collect()))
+    shuffled = order.selectExpr("v", "(rank * 37) % 151 as rank").withColumn("rank", F.row_number().over(Window.orderBy("rank")) - 1)
+    for ranks in (order, shuffled):
+        assert sorted(map(tuple, bo.dominance_bits(bits, ranks).collect())) == sorted(map(tuple, od.dominance(g, ranks).select("v", "rank", "d", "later_max").collect()))
+    with pytest.raises(od.TooLarge):
+        bo.exact_order_bits(bits, most=n - 1)
+
+
+def test_dense_order_needs_no_table_of_edges(spark, sf_dir, monkeypatch):
+    monkeypatch.setattr(od, "exact_order", lambda *_: pytest.fail("a table of edges"))
+    assert [tuple(r) for r in QUERIES["order_exact_check"](spark, sf_dir).collect()] == [(0,)]
