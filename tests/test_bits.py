@@ -12,6 +12,7 @@ from graphletlab.functions.digests import first_48
 from graphletlab.functions.draws import h48, under
 from graphletlab.functions.growth import growth_probability
 from graphletlab.operators import bit_graph as bg
+from graphletlab.operators import bit_lists as bl
 from graphletlab.operators import bit_orders as bo
 from graphletlab.operators import buckets as bk
 from graphletlab.operators import exact as ex
@@ -21,6 +22,7 @@ from graphletlab.operators import pass_model as pm
 from graphletlab.operators import triples as tr
 from graphletlab.operators.compact import lists_of
 from graphletlab.operators.graph import Graph
+from graphletlab.plans import workloads as wl
 from graphletlab.plans.catalog import QUERIES
 from graphletlab.sources.table_graphs import gnp_hash, table_graph
 
@@ -126,3 +128,42 @@ def test_exact_order_of_a_dense_graph_from_bits(spark, monkeypatch, n, share):
 def test_dense_order_needs_no_table_of_edges(spark, sf_dir, monkeypatch):
     monkeypatch.setattr(od, "exact_order", lambda *_: pytest.fail("a table of edges"))
     assert [tuple(r) for r in QUERIES["order_exact_check"](spark, sf_dir).collect()] == [(0,)]
+
+
+@pytest.mark.parametrize("n,share", [(1, 0.8), (64, 1.0), (90, 0.02), (150, 0.8)])
+def test_model_over_bits_is_that_over_lists(spark, monkeypatch, n, share):
+    """Sizes, orders, passes and trials, with vertices that have no edge; the bound is on vertices, whatever edges there are."""
+    monkeypatch.setattr(bl, "ADDED", 7)
+    monkeypatch.setattr(bl, "PLACED", 16)
+    monkeypatch.setattr(bl, "STEP", 64)
+    monkeypatch.setattr(bo, "DRAWN", 500)
+    ids = spark.range(n).selectExpr("id * 7 + 95 as v")
+    g, bits = Graph(gnp_hash(ids, share)).written(), bl.bit_rows(bo.gnp_bits(ids.union(ids), share))
+    assert (bits.ids, bits.n, bits.m) == (n, g.n, g.m)
+    cases = [pm.Case(m, e, b, k=k, target=20, most_trials=500) for m in ("batched", "budgeted") for e, b, k in ((0.1, n // 2, 4), (1.0, n // 4, 5))]
+    got, want = ([tuple(r)[:-1] for r in sorted(pm.run_cases(x, cases, edge_budget=e).collect(), key=lambda r: r["case"])] for x, e in ((bits, 0), (g, g.m)))
+    assert got == want and (not g.m or any(r[1] > 1 for r in got))
+    with pytest.raises(od.TooLarge):
+        bl.over_bit_lists(bits, iter, "x int", most=n - 1)
+
+
+def test_neighbours_by_rank_over_bits():
+    edges = random_edges(150, 0.6, 4)
+    lists = lists_of(*(np.array(x) for x in zip(*edges)))
+    bits = bl.BitLists(lists.ids, np.zeros(0))
+    bits.add(*(np.array(x) for x in zip(*edges)))
+    order = np.random.default_rng(2).permutation(150)
+    rank = np.argsort(order).astype(np.int32)
+    assert bits.later_counts(rank).tolist() == lists.later_counts(rank).tolist()
+    one, two = lists.by_rank(rank, order), bits.by_rank(rank, order)
+    for v in (0, 63, 64, 149):
+        a, b = one.of(v), two.of(v)
+        assert [two.later(b, w) for w in range(150)] == [one.later(a, w) for w in range(150)]
+        assert [two.has(b, w) for w in range(150)] == [one.has(a, w) for w in range(150)]
+        assert [two.pick(b, x) for x in range(len(a))] == [one.pick(a, x) for x in range(len(a))]
+
+
+def test_dense_passes_need_no_table_of_edges(spark, sf_dir, monkeypatch):
+    monkeypatch.setattr(wl, "table_graph", lambda *_: pytest.fail("a table of edges"))
+    monkeypatch.setattr(wl, "both_orders", lambda g: [pm.Case(m, 0.1, g.n // 2, target=20) for m in ("batched", "budgeted")])
+    assert wl.series(wl.w3_rows(spark, sf_dir), "accepted") == [20, 20]
